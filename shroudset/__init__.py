@@ -1,0 +1 @@
+"""Private release of frequent itemsets on Spark."""
