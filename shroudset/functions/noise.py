@@ -71,11 +71,12 @@ def geometric_column(u1: Column, u2: Column, scale: float) -> Column:
 
 def sql_uniform(seed: object, *parts: str) -> str:
     """The same draw as SQL; parts are SQL expressions of text."""
-    return f"((('0x' || substr(md5({' || $$|$$ || '.join([f'$${seed}$$', *parts])}), 1, 13))::BIGINT + 0.5) / {int(_SCALE)}.0)"
+    text = " || '|' || ".join([f"'{seed}'", *parts])
+    return f"(((('0x' || substr(md5({text}), 1, 13))::BIGINT)::DOUBLE + 0.5) / {_SCALE!r}::DOUBLE)"
 
 
-def sql_laplace(u: str, scale: float) -> str:
-    return f"(-{scale!r} * sign({u} - 0.5) * ln(1 - 2 * abs({u} - 0.5)))"
+def sql_laplace(u: str, scale: float | str) -> str:
+    return f"(-({scale}) * sign({u} - 0.5::DOUBLE) * ln(1 - 2 * abs({u} - 0.5::DOUBLE)))"
 
 
 def sql_gumbel(u: str) -> str:

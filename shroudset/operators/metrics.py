@@ -23,7 +23,7 @@ def f_score_ties(supports: Mapping[frozenset, int], tau: int, k: int) -> float:
 
 def average_relative_error(released: Mapping[frozenset, float], true: Mapping[frozenset, int], transactions: int, k: int) -> float:
     floor = ERROR_FLOOR * transactions
-    return sum(abs(v - true[s]) / max(true[s], floor) for s, v in released.items()) / k
+    return float(sum(abs(v - true[s]) / max(true[s], floor) for s, v in released.items()) / k)
 
 
 def support_ratio(supports: Mapping[frozenset, int], truth: Mapping[frozenset, int]) -> float:

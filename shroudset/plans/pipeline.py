@@ -5,7 +5,6 @@ from __future__ import annotations
 from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from shroudset.functions.noise import fresh_seed
 from shroudset.operators.budget import Ledger, estimate_extensions, size_bound, split_budget
@@ -156,6 +155,3 @@ def sql_release(spark: SparkSession, query: str, k: int, eps: float, universe: D
 def noise_off(cfg: MinerConfig | None = None) -> MinerConfig:
     return replace(cfg or MinerConfig(), noise="off")
 
-
-def itemset_text(items: F.Column) -> F.Column:
-    return F.array_join(F.array_sort(items), "|")
