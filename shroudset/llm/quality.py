@@ -83,6 +83,30 @@ def logits(texts: list[bytes], hashes: np.ndarray, bounds: np.ndarray, weights:
 SCALE = 30.0
 
 
+def calibrate(z: np.ndarray, y: np.ndarray) -> tuple[float, float]:
+    """Slope and shift of logits z, by damped Newton steps on the logistic loss of smoothed targets."""
+    target = np.where(y > 0, (y.sum() + 1) / (y.sum() + 2), 1 / ((1 - y).sum() + 2))
+    ridge = np.asarray([1e-3, 1e-6]) * len(z)
+
+    def loss(v: np.ndarray) -> float:
+        m = v[0] * z + v[1]
+        return float((np.logaddexp(0, m) - target * m).sum() + (ridge * (v - [1, 0]) ** 2).sum() / 2)
+
+    v = np.asarray([1.0, 0.0])
+    for _ in range(60):
+        p = 1 / (1 + np.exp(-np.clip(v[0] * z + v[1], -30, 30)))
+        slope = np.asarray([((p - target) * z).sum(), (p - target).sum()]) + ridge * (v - [1, 0])
+        w = p * (1 - p)
+        step = np.linalg.solve(np.asarray([[(w * z * z).sum(), (w * z).sum()], [(w * z).sum(), w.sum()]]) + np.diag(ridge + 1e-9), slope)
+        size = 1.0
+        while size > 1e-8 and loss(v - size * step) > loss(v):
+            size /= 2
+        v = v - size * step
+        if abs(size * step).max() < 1e-7:
+            break
+    return float(v[0]), float(v[1])
+
+
 def train(rows: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, rounds: int = 120, ridge: float = 1e-4) -> np.ndarray:
     """Weights and bias by full-batch adaptive gradient steps, then two calibration numbers (slope, shift).
 
@@ -115,17 +139,7 @@ def train(rows: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, rounds:
         return np.concatenate([weights, [1.0, 0.0]])
     index, value, row = flat(held)
     z, y = np.bincount(row, weights[index] * value, minlength=int(held.sum())) + weights[-1], labels[held]
-    target = np.where(y > 0, (y.sum() + 1) / (y.sum() + 2), 1 / ((1 - y).sum() + 2))
-    a, b = 1.0, 0.0
-    for _ in range(50):  # Newton steps of the two-number logistic fit
-        p = 1 / (1 + np.exp(-np.clip(a * z + b, -30, 30)))
-        g = np.asarray([((p - target) * z).sum() + 1e-3 * (a - 1), (p - target).sum()])
-        w = p * (1 - p) + 1e-9
-        hess = np.asarray([[(w * z * z).sum() + 1e-3, (w * z).sum()], [(w * z).sum(), w.sum() + 1e-6]])
-        step = np.linalg.solve(hess, g)
-        a, b = a - step[0], b - step[1]
-        if abs(step).max() < 1e-7:
-            break
+    a, b = calibrate(z, y)
     return np.concatenate([weights, [a, b] if a > 0 else [1.0, 0.0]])
 
 

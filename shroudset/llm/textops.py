@@ -11,6 +11,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Bytes of text handled by one round of numpy work; bounds a worker's memory.
 BLOCK_BYTES = 1 << 21
@@ -197,3 +198,32 @@ def discard(*frames: DataFrame) -> None:
     for df in frames:
         place = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df._scratch)
         place.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(place, True)
+
+
+#: Plan nodes over which a file scan keeps its rows in place whatever columns are read.
+_STEADY = {"Project", "Filter", "LogicalRelation", "SubqueryAlias", "InMemoryRelation"}
+
+
+def free_name(df: DataFrame, name: str) -> str:
+    """A column name that the frame does not have."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
+def with_row_key(df: DataFrame, name: str) -> DataFrame:
+    """Adds a key for each row, for ids may repeat or be null.
+
+    Several jobs read the keyed rows, so the key must not change with the columns that a job needs. Over
+    a plain scan it does not: the key is the place in the scan. Any other input is written first.
+    """
+    keyed = df.withColumn(name, F.monotonically_increasing_id())
+    left = [df._jdf.queryExecution().analyzed()]
+    while left:
+        node = left.pop()
+        if str(node.nodeName()) not in _STEADY:
+            return materialise(keyed, "rows")
+        children = node.children()
+        left += [children.apply(k) for k in range(children.size())]
+    return keyed
