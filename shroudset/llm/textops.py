@@ -5,7 +5,9 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
+import zipfile
 from collections.abc import Iterator
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
@@ -28,9 +30,26 @@ _BASE_INVERSE = pow(_BASE, -1, 1 << 64)
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ship(spark)
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def ship(spark: SparkSession) -> None:
+    """Sends this package to the executors once for each application, so that workers can import it."""
+    context = spark.sparkContext
+    if getattr(context, "_shroudset_shipped", False):
+        return
+    context._shroudset_shipped = True
+    package = Path(__file__).resolve().parent.parent
+    if not package.is_dir():  # already imported from an archive
+        return
+    archive = Path(tempfile.mkdtemp(prefix="shroudset-code-")) / "shroudset.zip"
+    with zipfile.ZipFile(archive, "w", zipfile.ZIP_DEFLATED) as z:
+        for file in sorted(package.rglob("*.py")):
+            z.write(file, file.relative_to(package.parent))
+    context.addPyFile(str(archive))
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """Finaliser with full avalanche on uint64 arrays (multiply / xor-shift rounds)."""
     x = x ^ (x >> _U64(30))
