@@ -6,31 +6,36 @@ from pyspark.sql import DataFrame, SparkSession
 
 from shroudset.llm import langid, minhash, packing, quality, suffix_dedup
 from shroudset.llm.bpe import default_vocabulary
-from shroudset.llm.textops import documents, materialise
+from shroudset.llm.textops import documents, materialise, ship
 
 
 def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents in a language learned from those with a language; `und` goes."""
+    ship(spark)
     return langid.keep_identified(docs)
 
 
 def keep_good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the base rule and the classifier, fitted on the labelled ones, keep."""
+    ship(spark)
     return quality.keep_good(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
 
 def keep_one_of_each_class(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each class of near-duplicates: that of the least id."""
+    ship(spark)
     return minhash.keep_one(docs)
 
 
 def remove_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without any passage that also occurs elsewhere; every document stays, n_chars follows its text."""
+    ship(spark)
     return suffix_dedup.strip_repeats(docs)
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of token sequences that fill 4096 tokens."""
+    ship(spark)
     return packing.pack(docs, default_vocabulary())
 
 
