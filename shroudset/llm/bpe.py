@@ -11,6 +11,7 @@ from __future__ import annotations
 import hashlib
 import heapq
 import json
+from collections import defaultdict
 from collections.abc import Iterator
 from itertools import chain
 
@@ -25,7 +26,7 @@ from tokenizers import Tokenizer
 from shroudset.llm.textops import BLOCK_BYTES, arrow_schema, batch_texts, documents, slices
 
 #: White-space-separated chunks whose encoding a worker remembers; the memory is emptied when full.
-CACHE_CHUNKS = 500_000
+CACHE_CHUNKS = 900_000
 
 #: Words of up to so many bytes are merged exactly in one array, longer ones with a heap.
 WIDE = 40
@@ -137,9 +138,9 @@ class WordBpe:
             b[live] = np.where(undo_left, y, self.left[y])
         return free
 
-    def _exact(self, symbols: str) -> list[int]:
+    def _exact(self, symbols: list[int]) -> list[int]:
         """Merging in rank order with a heap and a linked list: n log n for a word of n bytes."""
-        ids = [int(self.base[ord(c)]) for c in symbols]
+        ids = self.base[symbols].tolist()
         n = len(ids)
         before, after = list(range(-1, n - 1)), list(range(1, n + 1))
         heap = [(m[0], k, ids[k], ids[k + 1], m[1]) for k in range(n - 1) if (m := self.merges.get((ids[k], ids[k + 1])))]
@@ -159,30 +160,35 @@ class WordBpe:
         return [i for i in ids if i >= 0]
 
     def encode_words(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Token ids of all words, and the bounds of each word's own."""
+        """Token ids of all words, none of which holds a line feed, and the bounds of each word's own."""
         if not words:
             return np.zeros(0, dtype=np.int64), np.zeros(1, dtype=np.int64)
-        written = [w[:-1].decode("latin-1") + chr(256 + w[-1]) for w in words]
-        found = np.asarray([v for _, v in self.tree.iter_long("".join(written))], dtype=np.int64)
-        spans, ids = found >> 32, found & 0xFFFFFFFF
-        lengths = np.fromiter(map(len, written), dtype=np.int64, count=len(written))
-        ends, stops = np.cumsum(spans), np.cumsum(lengths)
-        bounds = np.concatenate([[0], np.searchsorted(ends, stops, side="left") + 1])
-        bad = np.zeros(len(words), dtype=bool)
-        if len(ends) and (ends[-1] != stops[-1] or not np.array_equal(ends[np.minimum(bounds[1:], len(ends)) - 1], stops)):
-            return self._all_exact(written)  # the match left a gap: no proposal to verify
+        data = np.frombuffer(b"\n".join(words) + b"\n", dtype=np.uint8)
+        ends = np.flatnonzero(data == 10)
+        codes = data.astype(np.uint16)
+        codes[ends - 1] += 256
+        codes = codes[data != 10]
+        lengths = np.diff(ends, prepend=-1) - 1
+        stops = np.cumsum(lengths)
+        found = np.asarray([v for _, v in self.tree.iter_long(codes.tobytes().decode("utf-16-le"))], dtype=np.int64)
+        ids = found & 0xFFFFFFFF
+        reach = np.cumsum(found >> 32)
+        bounds = np.concatenate([[0], np.searchsorted(reach, stops, side="left") + 1])
+        if not len(reach) or reach[-1] != stops[-1] or not np.array_equal(reach[bounds[1:] - 1], stops):
+            return self._exact_batch(codes, stops - lengths, lengths)  # the match left a gap: no proposal to verify
         owner = np.repeat(np.arange(len(words)), np.diff(bounds))
+        bad = np.zeros(len(words), dtype=bool)
         bad[owner[~self.whole[ids]]] = True
         inside = owner[1:] == owner[:-1]
         keys, back = np.unique((ids[:-1] * self.size + ids[1:])[inside], return_inverse=True)
-        fits = self._fits(keys)
+        fits = self._free_boundary(keys // self.size, keys % self.size, np.full(len(keys), np.iinfo(np.int32).max))
         bad[owner[1:][inside][~fits[back]]] = True
         self.n_words += len(words)
         self.n_exact += int(bad.sum())
         if not bad.any():
             return ids, bounds
         failed = np.flatnonzero(bad)
-        merged, edges = self._exact_batch([written[k] for k in failed])
+        merged, edges = self._exact_batch(codes, (stops - lengths)[failed], lengths[failed])
         sizes = np.diff(bounds)
         sizes[failed] = np.diff(edges)
         new = np.concatenate([[0], np.cumsum(sizes)])
@@ -192,20 +198,18 @@ class WordBpe:
         out[np.arange(len(merged)) + np.repeat(new[failed] - edges[:-1], np.diff(edges))] = merged
         return out, new
 
-    def _exact_batch(self, written: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    def _exact_batch(self, codes: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Exact merging of many words: each round does the next merge of every word at once."""
-        lengths = np.fromiter(map(len, written), dtype=np.int64, count=len(written))
-        rows: list[np.ndarray | None] = [None] * len(written)
+        long = {int(k): np.asarray(self._exact(codes[starts[k] : starts[k] + lengths[k]].tolist()), dtype=np.int64) for k in np.flatnonzero(lengths > WIDE)}
         sizes = lengths.copy()
-        for k in np.flatnonzero(lengths > WIDE):
-            rows[k] = np.asarray(self._exact(written[k]), dtype=np.int64)
-            sizes[k] = len(rows[k])
+        for k, row in long.items():
+            sizes[k] = len(row)
         ordered = np.argsort(lengths, kind="stable")
         ordered = ordered[lengths[ordered] <= WIDE]
         found = []
         for at in range(0, len(ordered), 8192):  # words of like length together
             some = ordered[at : at + 8192]
-            matrix = self._merge_matrix([written[k] for k in some], int(lengths[some].max()), lengths[some])
+            matrix = self._merge_matrix(gather(codes, starts[some], lengths[some]), lengths[some])
             keep = matrix >= 0
             sizes[some] = keep.sum(axis=1)
             found.append((some, matrix[keep]))
@@ -214,24 +218,23 @@ class WordBpe:
         for some, flat in found:
             n = sizes[some]
             out[np.arange(len(flat)) + np.repeat(edges[some] - (np.cumsum(n) - n), n)] = flat
-        for k, row in enumerate(rows):
-            if row is not None:
-                out[edges[k] : edges[k + 1]] = row
+        for k, row in long.items():
+            out[edges[k] : edges[k + 1]] = row
         return out, edges
 
-    def _merge_matrix(self, written: list[str], width: int, lengths: np.ndarray) -> np.ndarray:
+    def _merge_matrix(self, codes: np.ndarray, lengths: np.ndarray) -> np.ndarray:
         """Rows of base symbols become rows of tokens; -1 marks places merged away or beyond the end."""
-        codes = np.frombuffer("".join(written).encode("utf-16-le"), dtype=np.uint16)
+        n, width = len(lengths), int(lengths.max())
         places = np.arange(width + 1)
         inside = places[None, :] < lengths[:, None]
-        ids = np.full((len(written), width + 1), -1, dtype=np.int64)
+        ids = np.full((n, width + 1), -1, dtype=np.int64)
         ids[inside] = self.base[codes]
-        after = np.minimum(np.tile(places + 1, (len(written), 1)), width)
-        before = np.tile(places - 1, (len(written), 1))
+        after = np.minimum(np.tile(places + 1, (n, 1)), width)
+        before = np.tile(places - 1, (n, 1))
         rank = np.full(ids.shape, np.iinfo(np.int32).max, dtype=np.int32)
         pairs = inside[:, 1:]
         rank[:, :-1][pairs] = self._pair_rank(ids[:, :-1][pairs], ids[:, 1:][pairs])
-        live = np.arange(len(written))
+        live = np.arange(n)
         while len(live):
             best = rank[live].argmin(axis=1)
             r = rank[live, best]
@@ -268,15 +271,6 @@ class WordBpe:
         out[b < 0] = np.iinfo(np.int32).max
         return out
 
-    def _all_exact(self, written: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        rows = [self._exact(w) for w in written]
-        return np.asarray([i for r in rows for i in r], dtype=np.int64), np.cumsum([0, *map(len, rows)])
-
-    def _fits(self, keys: np.ndarray) -> np.ndarray:
-        """Compatibility of the distinct adjacent pairs of a batch."""
-        a, b = keys // self.size, keys % self.size
-        return self._free_boundary(a, b, np.full(len(keys), np.iinfo(np.int32).max))
-
 
 class Encoder:
     """Whole-text encoder: splits at ASCII white space and remembers chunks (see CACHE_CHUNKS).
@@ -291,7 +285,7 @@ class Encoder:
         self.alphabet = byte_level_alphabet()
         self.latin_words = regex.compile(LATIN_PRETOKENS)
         self.specials = regex.compile("|".join(regex.escape(s) for s in self.bpe.special) or r"(?!)")
-        self.marks = tuple({s[:2].encode() for s in self.bpe.special})
+        self.unusual = regex.compile("|".join([r"[^\x00-\u024F]", *(regex.escape(s) for s in self.bpe.special)]))
         self.forget()
 
     def forget(self) -> None:
@@ -316,15 +310,14 @@ class Encoder:
 
     def _learn(self, chunks: list[bytes]) -> None:
         """Encodes new chunks. Those of Latin letters alone are split by one pattern, others by the library."""
-        decoded = [c.decode("utf-8", "replace") for c in chunks]
-        plain = np.fromiter((max(t) < "\u0250" for t in decoded), dtype=bool, count=len(chunks))
-        if self.marks:
-            plain &= np.fromiter((not any(m in c for m in self.marks) for c in chunks), dtype=bool, count=len(chunks))
-        order = [k for k in range(len(chunks)) if plain[k]] + [k for k in range(len(chunks)) if not plain[k]]
-        chunks = [chunks[k] for k in order]
-        n_plain = int(plain.sum())
-        words: dict[bytes, int] = {}
-        found = self.latin_words.findall("".join(decoded[k].lower() + "\n" for k in order[:n_plain]))
+        whole = b"\n".join(chunks).decode("utf-8", "replace")
+        others: list[bytes] = []
+        if self.unusual.search(whole):
+            others = [c for c in chunks if self.unusual.search(c.decode("utf-8", "replace"))]
+            apart = set(others)
+            chunks = [c for c in chunks if c not in apart]
+            whole = b"\n".join(chunks).decode("utf-8", "replace")
+        found = self.latin_words.findall(whole.lower() + "\n") if chunks else []
         distinct = {w: k for k, w in enumerate(dict.fromkeys(["\n", *found]))}
         marks = np.fromiter(map(distinct.__getitem__, found), dtype=np.int64, count=len(found))
         ends = np.flatnonzero(marks == 0)
@@ -332,7 +325,8 @@ class Encoder:
         uses = marks[marks != 0] - 1
         words = {w.encode(): k for k, w in enumerate(list(distinct)[1:])}
         more, special, rest = [], [], []
-        for chunk in chunks[n_plain:]:
+        chunks = chunks + others
+        for chunk in others:
             pre = self._pretokens(chunk)
             rest.append(len(pre))
             for w in pre:
@@ -378,10 +372,14 @@ class Encoder:
         if len(self.known) > CACHE_CHUNKS:
             self.forget()
         parts = [t.split() for t in texts]
-        missing = [c for c in set().union(*parts) if c not in self.known]
+        # Chunks get numbers within the group first: that table is small, the memory of chunks is not.
+        local: defaultdict[bytes, int] = defaultdict()
+        local.default_factory = local.__len__
+        numbers = np.fromiter(map(local.__getitem__, chain.from_iterable(parts)), dtype=np.int64, count=sum(map(len, parts)))
+        missing = [c for c in local if c not in self.known]
         if missing:
             self._learn(missing)
-        rows = np.fromiter(map(self.known.__getitem__, chain.from_iterable(parts)), dtype=np.int64, count=sum(map(len, parts)))
+        rows = np.fromiter(map(self.known.__getitem__, local), dtype=np.int64, count=len(local))[numbers]
         sizes = self.sizes[rows]
         flat = gather(self.flat, self.starts[rows], sizes)
         upto = np.concatenate([[0], np.cumsum(sizes)])
