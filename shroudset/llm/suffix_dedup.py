@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from shroudset.llm.textops import BLOCK_BYTES, arrow_schema, batch_texts, byte_values, discard, documents, materialise, mix64, prefix_hash, slices, span_hash
+from shroudset.llm.textops import BLOCK_BYTES, POWERS, arrow_schema, batch_texts, byte_values, discard, documents, free_name, materialise, mix64, prefix_hash, slices, span_hash, with_row_key
 
 #: Length of repeated strings, of the grams that anchor them.
 LENGTH, GRAM = 400, 64
@@ -40,11 +40,30 @@ def window_least(values: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(back[:n], ahead[width - 1 : width - 1 + n])
 
 
+def periodic(prefix: np.ndarray, at: np.ndarray, gram: int) -> np.ndarray:
+    """Whether the gram at each place repeats with a period of at most half its length."""
+    out = np.zeros(len(at), dtype=bool)
+    for p in range(1, gram // 2 + 1):
+        out |= span_hash(prefix, at, at + gram - p) == span_hash(prefix, at + p, at + gram)
+    return out
+
+
+def periodic_everywhere(data: np.ndarray, gram: int) -> np.ndarray:
+    """The same for all places of a buffer, by counting unequal bytes for each period."""
+    n = len(data) - gram + 1
+    out = np.zeros(max(0, n), dtype=bool)
+    for p in range(1, gram // 2 + 1 if n > 0 else 0):
+        unequal = np.concatenate([[0], np.cumsum(data[p:] != data[:-p], dtype=np.int32)])
+        out |= unequal[gram - p : gram - p + n] == unequal[:n]
+    return out
+
+
 def anchors(texts: list[bytes], length: int = LENGTH, gram: int = GRAM) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
     """(text, gram hash, place of the gram, first and last start of the strings it anchors), in parts.
 
     Each string of `length` bytes belongs to the leftmost gram of least hash in it, so equal strings have
-    equal anchors at equal offsets. Long texts are handled in parts that overlap by length - 1 bytes.
+    equal anchors at equal offsets. Grams of a short period come after all others: a repeated word would
+    otherwise give an anchor at every repeat, and one anchor to all texts that repeat it. Long texts are handled in parts that overlap by length - 1 bytes.
     """
     group: list[tuple[int, int, bytes]] = []
     held = 0
@@ -56,12 +75,21 @@ def anchors(texts: list[bytes], length: int = LENGTH, gram: int = GRAM) -> Itera
         prefix = prefix_hash(data, _VALUES)
         n = len(data) - gram + 1
         hashes = span_hash(prefix, np.arange(n), np.arange(gram, gram + n))
-        packed = (hashes & ~_PLACE) | np.arange(n, dtype=np.uint64)
-        least = window_least(packed, length - gram + 1)
-        part = np.repeat(np.arange(len(group)), sizes)[: len(least)]
-        starts = np.flatnonzero(np.arange(len(least)) + length <= (begin + sizes)[part])
-        place = (least[starts] & _PLACE).astype(np.int64)
+        packed = ((hashes >> _U64(1)) & ~_PLACE) | np.arange(n, dtype=np.uint64)
+        part = np.repeat(np.arange(len(group)), sizes)
+        starts = np.flatnonzero(np.arange(n - length + gram) + length <= (begin + sizes)[part[: n - length + gram]])
         of = part[starts]
+        place = (window_least(packed, length - gram + 1)[starts] & _PLACE).astype(np.int64)
+        dull = np.zeros(len(group), dtype=bool)
+        distinct = place[np.flatnonzero(np.diff(place, prepend=-1))]
+        dull[part[distinct[periodic(prefix, distinct, gram)]]] = True
+        if dull.any():  # only texts in which a periodic gram was least can change when those grams come last
+            some = np.flatnonzero(dull[part])
+            inner = data[some]
+            flags = periodic_everywhere(inner, gram)
+            at = some[: len(flags)][flags]
+            packed[at[at < n]] |= _U64(1 << 63)
+            place = (window_least(packed, length - gram + 1)[starts] & _PLACE).astype(np.int64)
         new = np.flatnonzero(np.concatenate([[True], (place[1:] != place[:-1]) | (of[1:] != of[:-1])])) if len(starts) else np.zeros(0, dtype=np.int64)
         last = starts[np.append(new[1:], len(starts)) - 1] if len(new) else new
         of = of[new]
@@ -88,12 +116,18 @@ class Suffixes:
     def __init__(self, contexts: list[bytes]) -> None:
         self.text = b"".join(contexts)
         self.data = np.frombuffer(self.text, dtype=np.uint8)
-        self.prefix = prefix_hash(self.data, _VALUES)
         self.size = np.asarray([len(c) for c in contexts], dtype=np.int64)
         self.begin = np.cumsum(self.size) - self.size
+        # Powers run within a context, so that few are needed however long the buffer is.
+        self.place = (np.arange(len(self.data)) - np.repeat(self.begin, self.size)).astype(np.int32)
+        self.up, self.down = POWERS.upto(int(self.size.max()) + 1)
+        self.prefix = np.zeros(len(self.data) + 1, dtype=np.uint64)
+        np.cumsum(_VALUES[self.data] * self.up[self.place], out=self.prefix[1:])
 
     def span(self, start: np.ndarray, length: np.ndarray) -> np.ndarray:
-        return span_hash(self.prefix, start, start + length)
+        """Hash of the bytes from a place in a context, at most to its end."""
+        at = self.place[np.minimum(start, len(self.place) - 1)]
+        return mix64((self.prefix[start + length] - self.prefix[start]) * self.down[at])
 
     def extension(self, a: np.ndarray, b: np.ndarray, most: np.ndarray) -> np.ndarray:
         """Longest common prefix, up to `most`, of the suffixes at a and at b."""
@@ -356,11 +390,12 @@ def without(text: bytes, runs: list[tuple[int, int]]) -> bytes:
 
 
 def with_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH) -> DataFrame:
-    """All columns of df with __spans, the byte ranges to remove (null: none)."""
-    keyed = df.withColumn("__row", F.monotonically_increasing_id())
-    spans = repeated_spans(keyed.select(F.col("__row").alias("doc"), F.coalesce(F.col(text_col), F.lit("")).alias("text")), length)
-    lists = spans.distinct().groupBy(F.col("doc").alias("__row")).agg(F.collect_list(F.struct("start", "stop")).alias("__spans"))
-    return keyed.join(lists, "__row", "left").drop("__row")
+    """All columns of df and a last one with the byte ranges to remove (null: none)."""
+    key, out = free_name(df, "__row"), free_name(df, "__spans")
+    keyed = with_row_key(df, key)
+    spans = repeated_spans(keyed.select(F.col(key).alias("doc"), F.coalesce(F.col(text_col), F.lit("")).alias("text")), length)
+    lists = spans.distinct().groupBy(F.col("doc").alias(key)).agg(F.collect_list(F.struct("start", "stop")).alias(out))
+    return keyed.join(lists, key, "left").select(*[F.col(f"`{c}`") for c in [*df.columns, out]])
 
 
 REMOVED_DDL = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
@@ -399,8 +434,9 @@ def strip_repeats(docs: DataFrame, length: int = LENGTH) -> DataFrame:
         return pd.Series([one(t, r) for t, r in zip(texts, spans, strict=True)], dtype=object)
 
     joined = with_spans(docs, "text", length)
-    fixed = joined.withColumn("text", F.when(F.col("__spans").isNull(), F.col("text")).otherwise(cut("text", F.transform("__spans", lambda s: F.struct(s["start"].alias("start"), s["stop"].alias("stop"))))))
-    return fixed.select(*[F.col(f"`{c}`") for c in docs.columns])
+    spans = F.col(joined.columns[-1])
+    fixed = F.when(spans.isNull(), F.col("text")).otherwise(cut("text", spans)).alias("text")
+    return joined.select(*[fixed if c == "text" else F.col(f"`{c}`") for c in docs.columns])
 
 
 def op10_suffix(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -61,8 +61,8 @@ def mix64(x: np.ndarray) -> np.ndarray:
 
 
 def byte_values(seed: int) -> np.ndarray:
-    """256 random odd 64-bit values, one for each byte."""
-    return np.random.default_rng(seed).integers(0, 1 << 63, 256, dtype=np.uint64) * _U64(2) + _U64(1)
+    """256 random 64-bit values, one for each byte."""
+    return np.random.default_rng(seed).integers(0, np.iinfo(np.uint64).max, 256, dtype=np.uint64, endpoint=True)
 
 
 class Powers:
