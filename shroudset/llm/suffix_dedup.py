@@ -24,6 +24,13 @@ from shroudset.llm.textops import BLOCK_BYTES, POWERS, arrow_schema, batch_texts
 #: Length of repeated strings, of the grams that anchor them.
 LENGTH, GRAM = 400, 64
 
+#: Occurrences of an anchor whose contexts are brought together in one task. Strings of more common
+#: anchors are counted by their hashes instead, see `common_spans`.
+TOGETHER = 200_000
+
+#: Copies of the table of repeated string hashes, one for each part of the strings.
+SALTS = 16
+
 _VALUES = byte_values(23)
 _PLACE = np.uint64((1 << 24) - 1)
 _U64 = np.uint64
@@ -243,7 +250,34 @@ CONTEXT_DDL = "anchor long, doc long, low int, high int, offset int, h1 long, h2
 SPAN_DDL = "doc long, start long, stop long"
 
 
-def repeated_spans(rows: DataFrame, length: int = LENGTH) -> DataFrame:
+def common_spans(rows: DataFrame, lists: DataFrame, length: int) -> DataFrame:
+    """(doc, start, stop) of repeated strings at very common anchors, by counting 128-bit string hashes.
+
+    Counts combine in the tasks, so a string that a third of all texts share is one row for each task;
+    the way back to the places is a join whose other side is salted. Work is linear in the strings, and
+    no task gets a group as a whole.
+    """
+    ddl = "h1 long, h2 long, doc long, start long"
+    schema = arrow_schema(ddl)
+    second = byte_values(29)
+
+    def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            for text, doc, at in zip(batch_texts(b.column(1)), b.column(0).to_pylist(), b.column(2).to_pylist(), strict=True):
+                starts = np.unique(np.concatenate([np.arange(x["low"], x["high"] + 1) for x in at]))
+                data = np.frombuffer(text, dtype=np.uint8)
+                h = [span_hash(prefix_hash(data, values), starts, starts + length).view(np.int64) for values in (_VALUES, second)]
+                yield pa.RecordBatch.from_arrays([pa.array(h[0]), pa.array(h[1]), pa.array(np.full(len(starts), doc)), pa.array(starts)], schema=schema)
+
+    strings = materialise(rows.join(lists, "doc").select("doc", "text", "at").mapInArrow(hashed, ddl), "strings")
+    twice = strings.groupBy("h1", "h2").agg(F.count("*").alias("n")).filter("n > 1").select("h1", "h2", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    salted = strings.withColumn("salt", F.pmod(F.hash("doc"), F.lit(SALTS)))
+    spans = materialise(salted.join(twice, ["h1", "h2", "salt"], "left_semi").select("doc", "start", (F.col("start") + length).alias("stop")), "spans")
+    discard(strings)
+    return spans
+
+
+def repeated_spans(rows: DataFrame, length: int = LENGTH, together: int = TOGETHER) -> DataFrame:
     """(doc, start, stop): byte ranges, possibly overlapping, to be removed from rows (doc, text).
 
     doc must be unique. Strings never cross texts; a string may repeat within its text.
@@ -258,8 +292,17 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(docs[d]), *(pa.array(c.astype(t)) for c, t in zip(columns, (np.int64, np.int32, np.int32, np.int32), strict=True))], schema=schema)
 
     found = materialise(rows.select("doc", "text").mapInArrow(find, ANCHOR_DDL), "anchors")
-    several = found.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1").select("anchor")
-    lists = found.join(several, "anchor", "left_semi").groupBy("doc").agg(F.collect_list(F.struct("anchor", "place", "low", "high")).alias("at"))
+    several = materialise(found.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1"), "repeated")
+
+    # Written before it is grouped by text: a skewed join is split at run time only where it ends a stage.
+    repeated = materialise(found.join(several, "anchor"), "places")
+    discard(found)
+
+    def places(chosen: DataFrame) -> DataFrame:
+        """(doc, at): the places of some anchors in each text."""
+        return chosen.groupBy("doc").agg(F.collect_list(F.struct("anchor", "place", "low", "high")).alias("at"))
+
+    lists = places(repeated.filter(F.col("n") <= together))
     context_schema = arrow_schema(CONTEXT_DDL)
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -365,7 +408,10 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH) -> DataFrame:
 
     met = around.repartition("anchor").sortWithinPartitions("anchor")
     spans = materialise(met.mapInArrow(compare, SPAN_DDL), "spans")
-    discard(found)
+    common = repeated.filter(F.col("n") > together)
+    if common.limit(1).count():
+        spans = spans.union(common_spans(rows, places(common), length))
+    discard(repeated, several)
     return spans
 
 
@@ -389,11 +435,11 @@ def without(text: bytes, runs: list[tuple[int, int]]) -> bytes:
     return b"".join(out)
 
 
-def with_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH) -> DataFrame:
+def with_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH, together: int = TOGETHER) -> DataFrame:
     """All columns of df and a last one with the byte ranges to remove (null: none)."""
     key, out = free_name(df, "__row"), free_name(df, "__spans")
     keyed = with_row_key(df, key)
-    spans = repeated_spans(keyed.select(F.col(key).alias("doc"), F.coalesce(F.col(text_col), F.lit("")).alias("text")), length)
+    spans = repeated_spans(keyed.select(F.col(key).alias("doc"), F.coalesce(F.col(text_col), F.lit("")).alias("text")), length, together)
     lists = spans.distinct().groupBy(F.col("doc").alias(key)).agg(F.collect_list(F.struct("start", "stop")).alias(out))
     return keyed.join(lists, key, "left").select(*[F.col(f"`{c}`") for c in [*df.columns, out]])
 
@@ -401,7 +447,7 @@ def with_spans(df: DataFrame, text_col: str = "text", length: int = LENGTH) -> D
 REMOVED_DDL = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 
 
-def removed(df: DataFrame, length: int = LENGTH) -> DataFrame:
+def removed(df: DataFrame, length: int = LENGTH, together: int = TOGETHER) -> DataFrame:
     """What is removed from every document, and the digest of what is left. Null text: empty."""
     schema = arrow_schema(REMOVED_DDL)
 
@@ -414,7 +460,7 @@ def removed(df: DataFrame, length: int = LENGTH) -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), list(schema)[1:], strict=True))], schema=schema)
 
     source = df.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return with_spans(source, "text", length).select("doc_id", "text", "__spans").mapInArrow(work, REMOVED_DDL)
+    return with_spans(source, "text", length, together).select("doc_id", "text", "__spans").mapInArrow(work, REMOVED_DDL)
 
 
 def strip_repeats(docs: DataFrame, length: int = LENGTH) -> DataFrame:

@@ -296,12 +296,13 @@ def test_suffix_dedup(docs):
     assert got == want
 
 
-@pytest.mark.parametrize("seed", range(3))
-def test_suffix_dedup_of_random_strings(spark, seed):
+@pytest.mark.parametrize("together", [0, 5, 10**9])
+@pytest.mark.parametrize("seed", range(2))
+def test_suffix_dedup_of_random_strings(spark, seed, together):
     rng = random.Random(seed)
     texts = ["".join(rng.choice("ab" if k % 2 else "abcd") for _ in range(rng.randint(0, 200))) for k in range(40)]
     texts += [texts[k][3:90] + texts[k + 1][10:70] for k in range(0, 20, 2)] + ["ab" * 60, "a" * 77, ""]
-    got = sorted(tuple(r) for r in suffix_dedup.removed(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4), 12).collect())
+    got = sorted(tuple(r) for r in suffix_dedup.removed(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4), 12, together).collect())
     assert got == [(k, *w) for k, w in enumerate(strip([t.encode() for t in texts], 12))]
 
 
