@@ -7,13 +7,15 @@ from shroudset.plans.queries import ORACLE_SQL, QUERIES
 
 
 @pytest.fixture(scope="module")
-def con(small):
-    return database(small)
+def databases(small, medium):
+    return {d: database(d) for d in (small, medium)}
 
 
 @pytest.mark.parametrize("name", sorted(ORACLE_SQL))
-def test_same_rows_as_sql(spark, con, small, name):
-    assert differences(spark, con, QUERIES[name], ORACLE_SQL[name], small) == ""
+def test_same_rows_as_sql(spark, databases, small, medium, name):
+    # SQL enumerates sets of up to four items, which is all that the larger table has among the most frequent.
+    d = medium if "four AS" in ORACLE_SQL[name] else small
+    assert differences(spark, databases[d], QUERIES[name], ORACLE_SQL[name], d) == ""
 
 
 @pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLE_SQL) - {"experiment_accuracy"}))
