@@ -576,8 +576,8 @@ def sample_pruned(spark: SparkSession, d: str) -> DataFrame:
 
 @query()
 def experiment_accuracy(spark: SparkSession, d: str) -> DataFrame:
-    """Measures of every method on two workloads, one k and two budgets."""
-    return experiments.accuracy(spark, d, ["order_brands"], [50], [0.4, 4.0], [1])
+    """Measures of every method on one workload, k and budget."""
+    return experiments.accuracy(spark, d, ["order_brands"], [50], [0.4], [1])
 
 
 # Measures and surroundings

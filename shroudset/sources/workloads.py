@@ -93,6 +93,19 @@ BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 
 
+#: Declared domains of order attributes; names of nations and regions come from their tables. Fixed values.
+ATTRIBUTE_DOMAINS: dict[str, tuple[str, ...] | range] = {
+    "status": ("F", "O", "P"),
+    "priority": ("1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW"),
+    "year": range(1990, 2011),
+    "quarter": range(1, 5),
+    "weekday": range(1, 8),
+    "segment": ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY"),
+    "balance": range(-1, 6),
+    "price": range(10),
+}
+
+
 def universe(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """Public items of a workload, from tables or domains that hold no transaction."""
     if name in ("doc_words", "conv_words", "page_text"):
@@ -111,7 +124,9 @@ def universe(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
         kinds = read_table(spark, sf_dir, "events").select("event_type").distinct()
         return kinds.select(F.explode(F.transform(F.sequence(F.lit(0), F.lit(23)), lambda h: F.concat_ws(":", F.col("event_type"), h.cast("string")))).alias("item"))
     if name == "order_attrs":
-        return order_attrs(spark, sf_dir).select("item").distinct()  # declared domains of the ten attributes
+        declared = spark.createDataFrame([(f"{k}={v}",) for k, values in ATTRIBUTE_DOMAINS.items() for v in values], "item string")
+        named = read_table(spark, sf_dir, "nation").select(F.concat(F.lit("nation="), "n_name").alias("item")).union(read_table(spark, sf_dir, "region").select(F.concat(F.lit("region="), "r_name").alias("item")))
+        return declared.union(named.distinct())
     raise KeyError(name)
 
 
