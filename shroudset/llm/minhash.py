@@ -12,17 +12,24 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from shroudset.llm.textops import arrow_schema, batch_texts, discard, documents, materialise, mix64, slices, word_hashes
+from shroudset.llm.textops import arrow_schema, batch_texts, discard, documents, free_name, materialise, mix64, slices, with_row_key, word_hashes
 
 #: Words of a shingle, least similarity, bands and rows of each band.
-WORDS, LEAST, BANDS, ROWS = 5, 0.8, 20, 4
+WORDS, LEAST, BANDS, ROWS = 5, 0.8, 20, 6
 
-#: Buckets of up to so many texts are compared in full; larger ones by rounds of leaders, see `links`.
-SMALL = 16
+#: Buckets of up to so many texts are compared in full; larger ones by rounds of so many leaders, see `links`.
+SMALL, LEADERS = 16, 3
+
+#: Pairs whose keys may be broadcast (16 bytes each), and bits of the map that picks texts, as a power of two.
+BROADCAST_PAIRS, MAP_BITS = 1_000_000, 22
+
+#: Pairs whose signatures agree in less than `least` minus so many standard deviations are not compared exactly.
+DEVIATIONS = 4.5
 
 _U64 = np.uint64
 
@@ -107,11 +114,11 @@ def probability_jaccard(a: np.ndarray, wa: np.ndarray, b: np.ndarray, wb: np.nda
     return float((1 / ((above_a + only_a) / x + (below_b + only_b) / y)).sum())
 
 
-SIGNATURE_DDL = "row long, id long, d1 long, d2 long, bands array<long>"
+SIGNATURE_DDL = "row long, id long, d1 long, d2 long, bands array<long>, sketch binary"
 
 
-def band_keys(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(id, digest, keys of its bands) of every row; rows without words have no bands."""
+def band_keys(rows: DataFrame) -> DataFrame:
+    """(row, id, digest, keys of its bands, 16 bits of each slot) of rows (id, text, row); rows without words have no bands."""
     schema = arrow_schema(SIGNATURE_DDL)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -124,9 +131,11 @@ def band_keys(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
             has = np.diff(bounds) > 0
             edges = np.cumsum(np.concatenate([[0], np.where(has, BANDS, 0)])).astype(np.int32)
             lists = pa.ListArray.from_arrays(pa.array(edges), pa.array(keys[has].reshape(-1).view(np.int64))).cast(schema[4].type)
-            yield pa.RecordBatch.from_arrays([b.column(2), b.column(0), pa.array(full[:, 0].view(np.int64)), pa.array(full[:, 1].view(np.int64)), lists], schema=schema)
+            short = (rows >> _U64(48)).astype(np.uint16)
+            sketch = pa.array([r.tobytes() if w else None for r, w in zip(short, has, strict=True)], schema[5].type)
+            yield pa.RecordBatch.from_arrays([b.column(2), b.column(0), pa.array(full[:, 0].view(np.int64)), pa.array(full[:, 1].view(np.int64)), lists, sketch], schema=schema)
 
-    return df.select(F.col(id_col).cast("long"), text_col, F.monotonically_increasing_id()).mapInArrow(work, SIGNATURE_DDL)
+    return rows.select(F.col("id").cast("long"), "text", "row").mapInArrow(work, SIGNATURE_DDL)
 
 
 def shingle_sets(df: DataFrame) -> DataFrame:
@@ -143,6 +152,54 @@ def shingle_sets(df: DataFrame) -> DataFrame:
     return df.select("d1", "d2", "text").mapInArrow(work, ddl)
 
 
+def of_pairs(rows: DataFrame, pairs: DataFrame) -> DataFrame:
+    """Rows (key, ...) of texts that are in some pair, picked before they are shuffled if the pairs are few.
+
+    Keys of at most BROADCAST_PAIRS written pairs are broadcast; with more of them the joins that follow
+    do without.
+    """
+    if pairs.limit(BROADCAST_PAIRS + 1).count() > BROADCAST_PAIRS:
+        return rows
+    keys = pairs.select(F.col("a").alias("key")).union(pairs.select(F.col("b").alias("key"))).distinct()
+    return rows.join(F.broadcast(keys), "key", "left_semi")
+
+
+def maybe_in(rows: DataFrame, key: str, wanted: DataFrame) -> DataFrame:
+    """Rows whose key may be among the wanted ones: a bit map of fixed size, tested before any shuffle.
+
+    When more keys are wanted than the map can tell apart it lets more rows pass, and stays right.
+    """
+    place = lambda c: F.pmod(F.xxhash64(c), F.lit(1 << MAP_BITS))
+    flags = wanted.select(place(F.col(key)).alias("p")).groupBy(F.shiftright("p", 5).alias("w")).agg(F.bit_or(F.lit(1).cast("bigint") * F.pow(F.lit(2), F.col("p") % 32).cast("bigint")).alias("m")).toArrow()
+    words = np.zeros(1 << (MAP_BITS - 5), dtype=np.uint32)
+    words[flags.column("w").to_numpy()] = flags.column("m").to_numpy().astype(np.uint32)
+    shared = rows.sparkSession.sparkContext.broadcast(words)
+
+    @F.pandas_udf("boolean")
+    def flagged(p: pd.Series) -> pd.Series:
+        at = p.to_numpy()
+        return pd.Series((shared.value[at >> 5] >> (at & 31).astype(np.uint32) & 1).astype(bool))
+
+    return rows.filter(flagged(place(F.col(key))))
+
+
+def promising(pairs: DataFrame, sketches: DataFrame, least: float) -> DataFrame:
+    """Pairs (a, b) whose signatures agree often enough that `least` is not ruled out; sketches: (key, sketch)."""
+    ddl = "a long, b long"
+    schema = arrow_schema(ddl)
+    slots = BANDS * ROWS
+    bar = least - DEVIATIONS * (least * (1 - least) / slots) ** 0.5
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x, y = (np.frombuffer(b"".join(batch.column(k).to_pylist()), dtype=np.uint16).reshape(-1, slots) for k in (2, 3))
+            mask = pa.array((x == y).mean(axis=1) >= bar)
+            yield pa.RecordBatch.from_arrays([batch.column(k).filter(mask) for k in range(2)], schema=schema)
+
+    left, right = (sketches.select(F.col("key").alias(k), F.col("sketch").alias(f"s{k}")) for k in "ab")
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "sa", "sb").mapInArrow(work, ddl)
+
+
 def verified(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     """Pairs (a, b) of text keys whose exact similarity reaches `least`."""
     ddl = "a long, b long"
@@ -164,64 +221,86 @@ def verified(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """(node, root) for every node of the edges (a, b): root is the least node of its component.
+    """(node, root), written, for every node of the edges (a, b): root is the least node of its component.
 
     Every round each node takes the least root among itself and its neighbours, then the root of that
     root; each is an aggregate or a join with a written table, and it ends when no root changes.
     """
-    both = edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
-    both = materialise(both, "edges")
-    written = roots = materialise(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("root")).select(F.col("a").alias("node"), "root"), "roots")
+    few = 2 * edges.sparkSession.sparkContext.defaultParallelism  # files of short rows, as many as the cluster works on at a time
+    both = materialise(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct().coalesce(few), "edges")
+    roots = materialise(both.groupBy("a").agg(F.min("b").alias("b")).select(F.col("a").alias("node"), F.least("a", "b").alias("root"), F.lit(0).cast("long").alias("old")).coalesce(few), "roots")
     while True:
         near = both.join(roots.select(F.col("node").alias("b"), "root"), "b").groupBy("a").agg(F.min("root").alias("near"))
-        step = roots.join(near, F.col("node") == F.col("a")).select("node", F.col("root").alias("old"), F.least("root", "near").alias("r"))
+        step = roots.select("node", F.col("root").alias("old")).join(near, F.col("node") == F.col("a")).select("node", "old", F.least("old", "near").alias("r"))
         jump = roots.select(F.col("node").alias("r"), F.col("root").alias("further"))
-        new = materialise(step.join(jump, "r", "left").select("node", "old", F.least("r", F.coalesce("further", "r")).alias("root")), "roots")
-        changed = new.filter("root <> old").limit(1).count()
-        discard(written)
-        written, roots = new, new.select("node", "root")
-        if not changed:
+        new = materialise(step.join(jump, "r").select("node", F.least("r", "further").alias("root"), "old").coalesce(few), "roots")
+        discard(roots)
+        roots = new
+        if not roots.filter("root <> old").limit(1).count():
             discard(both)
             return roots
 
 
-def links(members: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """Verified links between texts that share a bucket, enough to give the classes.
+def leader_pairs(members: DataFrame, asking: DataFrame, seeds: list[int]) -> DataFrame:
+    """(a, b): each asking (bucket, key) with the member of its bucket whose key hashes least, for each seed.
 
-    members: (bucket, key). In each round every bucket has a leader, by a hash of bucket and key, so that
-    different bands lead with different texts, and each other member is compared with it. Members that
-    are by now in the leader's class leave the bucket. Buckets of at most SMALL members left are compared
-    in full between classes; larger ones go on with the next leader until nobody is left.
+    The hash does not depend on the bucket, so a text leads in all its buckets and pairs repeat.
     """
-    found, current = None, members
-    seen = None
-    k = 0
+    ranked = members.select("bucket", "key", *[F.xxhash64("key", F.lit(s)).alias(f"o{s}") for s in seeds])
+    lead = ranked.groupBy("bucket").agg(*[F.min_by("key", f"o{s}").alias(f"l{s}") for s in seeds])
+    both = asking.select("bucket", "key").join(lead, "bucket").select("key", F.explode(F.array_distinct(F.array(*[f"l{s}" for s in seeds]))).alias("leader"))
+    return both.filter("key <> leader").select(F.least("key", "leader").alias("a"), F.greatest("key", "leader").alias("b")).distinct()
+
+
+def links(members: DataFrame, sketches: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """(node, root) of texts that are linked to another one, from members (bucket, key).
+
+    Buckets of at most SMALL members are compared in full. In larger ones every member is compared with a
+    leader; then rounds follow in which members outside the largest class of a bucket are compared with
+    LEADERS further ones of other classes, until a round finds no link. The pairs of a round are linear in
+    the members, and a class of n alike texts is never expanded into pairs.
+    """
+    sizes = members.groupBy("bucket").agg(F.count("*").alias("n"))
+    sized = materialise(members.join(sizes, "bucket"), "sized")
+    small, large = sized.filter(F.col("n") <= SMALL).select("bucket", "key"), sized.filter(F.col("n") > SMALL).select("bucket", "key")
+    every = small.alias("x").join(small.alias("y"), (F.col("x.bucket") == F.col("y.bucket")) & (F.col("x.key") < F.col("y.key"))).select(F.col("x.key").alias("a"), F.col("y.key").alias("b"))
+
+    def proved(pairs: DataFrame) -> DataFrame:
+        every_pair = materialise(pairs, "pairs")
+        some = materialise(promising(every_pair, of_pairs(sketches, every_pair), least), "promising")
+        found = materialise(verified(some, of_pairs(sets, some), least), "links")
+        discard(every_pair, some)
+        return found
+
+    def between_classes(pairs: DataFrame, roots: DataFrame) -> DataFrame:
+        """Pairs of different classes with the roots ra and rb of their texts."""
+        for k in "ab":
+            pairs = pairs.join(roots.select(F.col("node").alias(k), F.col("root").alias(f"r{k}")), k, "left").withColumn(f"r{k}", F.coalesce(f"r{k}", k))
+        return pairs.filter("ra <> rb")
+
+    found = proved(every.union(leader_pairs(large, large, [0])).distinct())
+    roots = components(found)
+    discard(found)
+    seed = 1
     while True:
-        sized = current.withColumn("o", F.xxhash64("bucket", "key", F.lit(k)))
-        lead = sized.groupBy("bucket").agg(F.min_by("key", "o").alias("leader"), F.count("*").alias("n"))
-        lead = lead.filter("n > 1")
-        with_lead = sized.join(lead, "bucket")
-        star = with_lead.filter("key <> leader").select(F.least("key", "leader").alias("a"), F.greatest("key", "leader").alias("b"))
-        small = with_lead.filter(F.col("n") <= SMALL).select("bucket", "key")
-        every = small.alias("x").join(small.alias("y"), (F.col("x.bucket") == F.col("y.bucket")) & (F.col("x.key") < F.col("y.key"))).select(F.col("x.key").alias("a"), F.col("y.key").alias("b"))
-        pairs = star.union(every).distinct()
-        if seen is not None:
-            pairs = pairs.join(seen, ["a", "b"], "left_anti")
-        pairs = materialise(pairs, "pairs")
-        good = materialise(verified(pairs, sets, least), "links")
-        found = good if found is None else found.union(good)
-        seen = pairs if seen is None else seen.union(pairs)
-        # Who is left: members of large buckets outside the class of their leader.
-        large = with_lead.filter(F.col("n") > SMALL).select("bucket", "key", "leader")
-        if not large.limit(1).count():
-            return found
-        roots = components(found)
-        rest = large.join(roots.select(F.col("node").alias("key"), F.col("root").alias("kr")), "key", "left").join(roots.select(F.col("node").alias("leader"), F.col("root").alias("lr")), "leader", "left")
-        rest = rest.filter(F.coalesce("kr", "key") != F.coalesce("lr", "leader")).select("bucket", "key")
-        current = materialise(rest, "rest")
-        k += 1
-        if not current.limit(1).count():
-            return found
+        classed = large.join(roots.select(F.col("node").alias("key"), "root"), "key", "left").select("bucket", "key", F.coalesce("root", "key").alias("root"))
+        counts = classed.groupBy("bucket", "root").agg(F.count("*").alias("n")).groupBy("bucket").agg(F.max_by("root", F.struct("n", "root")).alias("major"), F.count("*").alias("classes"))
+        rest = materialise(classed.join(counts.filter("classes > 1"), "bucket"), "rest")
+        pairs = leader_pairs(rest, rest.filter("root <> major"), list(range(seed, seed + LEADERS)))
+        more = proved(between_classes(pairs, roots).select("a", "b"))
+        discard(rest)
+        joined = materialise(between_classes(more, roots).select(F.col("ra").alias("a"), F.col("rb").alias("b")).distinct(), "joined")
+        discard(more)
+        if not joined.limit(1).count():
+            discard(joined, sized)
+            return roots
+        # Only classes that a new link joins are renamed; texts that were alone until now are added.
+        step = components(joined).select(F.col("node").alias("root"), F.col("root").alias("new"))
+        renamed = roots.select("node", "root").join(step, "root", "left").select("node", F.coalesce("new", "root").alias("root"))
+        added = step.select(F.col("root").alias("node"), F.col("new").alias("root")).join(roots.select("node"), "node", "left_anti")
+        both = materialise(renamed.union(added), "roots")
+        discard(joined, roots)
+        roots, seed = both, seed + LEADERS
 
 
 def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: float = LEAST) -> DataFrame:
@@ -231,34 +310,40 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     first, where ids repeat). Texts with equal word sequences are one text from the start and need no
     comparison. Texts without words are alone. Null ids come last and are represented by null.
     """
-    base = materialise(band_keys(df, id_col, text_col), "signatures")
+    rows = with_row_key(df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), "row")
+    return classes_of(rows, least)
+
+
+def classes_of(rows: DataFrame, least: float) -> DataFrame:
+    """`near_duplicates` of (row, id, text)."""
+    base = materialise(band_keys(rows), "signatures")
     has = F.size("bands") > 0
     # A text is named by its first row: one key for each distinct word sequence.
-    texts = base.filter(has).groupBy("d1", "d2").agg(F.min("row").alias("key"), F.first("bands").alias("bands"))
+    texts = base.filter(has).groupBy("d1", "d2").agg(F.min("row").alias("key"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch"))
     texts = materialise(texts, "texts")
     bucketed = texts.select("key", F.explode("bands").alias("bucket"))
     shared = bucketed.groupBy("bucket").agg(F.count("*").alias("n")).filter("n > 1").select("bucket")
     members = materialise(bucketed.join(shared, "bucket").select("bucket", "key"), "members")
-    rows = df.select(F.monotonically_increasing_id().alias("key"), F.col(text_col).alias("text"))
-    needed = members.select("key").distinct()
-    sets = materialise(rows.join(needed, "key", "left_semi").select(F.col("key").alias("d1"), F.lit(0).cast("long").alias("d2"), "text").transform(shingle_sets).select(F.col("d1").alias("key"), "shingles", "weights"), "sets")
-    found = links(members, sets, least)
-    discard(members, sets)
-    roots = components(found)
+    needed = materialise(members.select(F.col("key").alias("row")).distinct(), "needed")
+    sets = materialise(maybe_in(rows.select("row", "text"), "row", needed).join(needed, "row", "left_semi").select(F.col("row").alias("d1"), F.lit(0).cast("long").alias("d2"), "text").transform(shingle_sets).select(F.col("d1").alias("key"), "shingles", "weights"), "sets")
+    roots = links(members, texts.select("key", "sketch"), sets, least)
+    discard(members, sets, needed)
     named = texts.select("d1", "d2", "key").join(roots.select(F.col("node").alias("key"), "root"), "key", "left").select("d1", "d2", F.coalesce("root", "key").alias("root"))
     row_root = base.filter(has).select("row", "id", "d1", "d2").join(named, ["d1", "d2"]).select("row", "id", "root")
     row_root = materialise(row_root.union(base.filter(~has).select("row", "id", F.col("row").alias("root"))), "classes")
-    discard(base, texts)
+    discard(base, texts, roots)
     order = F.struct(F.col("id").isNull().alias("none"), F.col("id"), F.col("row"))
     classes = row_root.groupBy("root").agg(F.min(order).alias("first"), F.count("*").alias("class_size"))
     return row_root.join(classes, "root").select("row", "id", F.col("first.id").alias("class_id"), "class_size", (F.col("row") == F.col("first.row")).alias("kept"))
 
 
-def keep_one(docs: DataFrame) -> DataFrame:
+def keep_one(docs: DataFrame, least: float = LEAST) -> DataFrame:
     """Rows, with all their columns, of which one is left for each class."""
-    docs = docs.select(*[F.col(f"`{c}`") for c in docs.columns])
-    gone = near_duplicates(docs).filter(~F.col("kept")).select(F.col("row").alias("__row"))
-    return docs.withColumn("__row", F.monotonically_increasing_id()).join(gone, "__row", "left_anti").drop("__row")
+    key = free_name(docs, "__row")
+    keyed = with_row_key(docs, key)
+    classes = classes_of(keyed.select(F.col(key).alias("row"), F.col("doc_id").cast("long").alias("id"), "text"), least)
+    gone = classes.filter(~F.col("kept")).select(F.col("row").alias(key))
+    return keyed.join(gone, key, "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def op9_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
