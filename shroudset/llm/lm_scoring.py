@@ -18,6 +18,7 @@ from itertools import repeat
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from shroudset.llm.langid import remainder
@@ -89,8 +90,19 @@ class Vocabulary:
     v: int
 
 
+def frequent_words(counts: DataFrame) -> pa.Table:
+    """Words whose count reaches the least number that at most FREQUENT words reach, most frequent first.
+
+    The bar comes from the numbers of words of each count, so no task ever sorts the words.
+    """
+    by_count = counts.groupBy("c").agg(F.count("*").alias("v"))
+    reached = by_count.withColumn("at_least", F.sum("v").over(W.orderBy(F.desc("c")).rowsBetween(W.unboundedPreceding, 0)))
+    bar = reached.filter(F.col("at_least") <= FREQUENT).agg(F.min("c")).first()[0]
+    return counts.select("word", "c").filter(F.col("c") >= (bar if bar is not None else 1 << 62)).toArrow().sort_by([("c", "descending"), ("word", "ascending")])
+
+
 def vocabulary(counts: DataFrame) -> Vocabulary:
-    top = counts.orderBy(F.desc("c"), "word").limit(FREQUENT).toArrow()
+    top = frequent_words(counts)
     words, c = top.column(0).to_pylist(), top.column(1).to_numpy().astype(np.int64)
     classes = np.fromiter((k if k < OWN_CLASSES else tail_class(w) for k, w in enumerate(words)), dtype=np.int64, count=len(words))
     ends = F.substring(F.col("word"), -4, 4)
