@@ -25,8 +25,9 @@ from tokenizers import Tokenizer
 
 from shroudset.llm.textops import BLOCK_BYTES, arrow_schema, batch_texts, documents, slices
 
-#: White-space-separated chunks whose encoding a worker remembers; the memory is emptied when full.
-CACHE_CHUNKS = 900_000
+#: White-space-separated chunks whose encoding a task remembers; the memory is emptied when full and at
+#: the end of a task, since workers live on.
+CACHE_CHUNKS = 400_000
 
 #: Words of up to so many bytes are merged exactly in one array, longer ones with a heap.
 WIDE = 40
@@ -437,6 +438,7 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
             flat = np.concatenate(rows).astype(np.int32)
             ids = pa.ListArray.from_arrays(pa.array(edges), pa.array(flat)).cast(schema[1].type)
             yield pa.RecordBatch.from_arrays([b.column(0).cast(schema[0].type), ids], schema=schema)
+        enc.forget()
 
     return df.select(id_col, text_col).mapInArrow(work, ddl)
 
@@ -472,6 +474,7 @@ def encode_digests(df: DataFrame, path: str) -> DataFrame:
                 of_ids.append(hashlib.sha256(" ".join(map(numerals.__getitem__, ids.tolist())).encode()).hexdigest())
                 of_text.append(hashlib.sha256(enc.decode(ids).encode("utf-8")).hexdigest())
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(of_ids, pa.string()), pa.array(of_text, pa.string())], schema=schema)
+        enc.forget()
 
     return df.select(F.col("doc_id").cast("long"), "text").mapInArrow(work, DIGEST_DDL)
 

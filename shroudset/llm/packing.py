@@ -111,6 +111,7 @@ def pack(df: DataFrame, path: str, size: int = 4096, end_id: int = END_ID) -> Da
                 held += len(row) + 1
             if held >= ROUND_TOKENS:
                 yield flush()
+        enc.forget()
         if tokens:
             yield flush()
 

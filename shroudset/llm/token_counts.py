@@ -57,6 +57,7 @@ def token_stream(df: DataFrame, path: str, end_id: int = END_OF_DOCUMENT, dtype:
                 ends.append(len(buffer))
                 while len(buffer) >= block - block % width:
                     yield cut(block - block % width)
+        enc.forget()
         if buffer:
             yield cut(len(buffer))
 
