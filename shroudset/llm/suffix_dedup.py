@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from shroudset.llm.textops import BLOCK_BYTES, POWERS, arrow_schema, batch_texts, byte_values, discard, documents, free_name, materialise, mix64, prefix_hash, slices, span_hash, with_row_key
+from shroudset.llm.textops import BLOCK_BYTES, POWERS, arrow_schema, batch_texts, byte_values, discard, documents, free_name, materialise, mix64, prefix_hash, release_memory, slices, span_hash, with_row_key
 
 #: Length of repeated strings, of the grams that anchor them.
 LENGTH, GRAM = 400, 64
@@ -359,6 +359,7 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH, together: int = TOGETH
                 held = table.slice(edge).to_batches()
         if held:
             yield from solve(pa.Table.from_batches(held))
+        release_memory()
 
     def solve(table: pa.Table) -> Iterator[pa.RecordBatch]:
         anchor, doc, low, high, offset, h1, h2 = (table.column(k).to_numpy() for k in range(7))

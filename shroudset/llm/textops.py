@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import os
 import tempfile
 import uuid
@@ -85,6 +86,11 @@ class Powers:
 
 
 POWERS = Powers()
+
+try:
+    _TRIM = ctypes.CDLL(None).malloc_trim
+except AttributeError:  # another C library
+    _TRIM = None
 _WORD_BYTES = byte_values(11)
 
 
@@ -165,8 +171,16 @@ def batch_texts(column: pa.Array) -> list[bytes]:
     return pc.fill_null(column, "").cast(pa.binary() if pa.types.is_string(column.type) else pa.large_binary()).to_pylist()
 
 
+def release_memory() -> None:
+    """Gives freed memory back to the system: workers live on after a task, beside others on the machine."""
+    POWERS.__init__()
+    pa.default_memory_pool().release_unused()
+    if _TRIM is not None:
+        _TRIM(0)
+
+
 def slices(batches: Iterator[pa.RecordBatch], text_at: int = 1, most: int = 2 * BLOCK_BYTES) -> Iterator[pa.RecordBatch]:
-    """The same rows in batches of about `most` bytes of text (one row at least)."""
+    """The same rows in batches of about `most` bytes of text (one row at least); tidies up after the last."""
     for batch in batches:
         if not batch.num_rows:
             continue
@@ -176,6 +190,8 @@ def slices(batches: Iterator[pa.RecordBatch], text_at: int = 1, most: int = 2 *
         for a, b in zip(cuts[:-1], cuts[1:], strict=True):
             if b > a:
                 yield batch.slice(a, b - a)
+        del batch
+    release_memory()
 
 
 def arrow_schema(ddl: str) -> pa.Schema:
