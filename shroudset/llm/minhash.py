@@ -22,8 +22,11 @@ from shroudset.llm.textops import arrow_schema, batch_texts, discard, documents,
 #: Words of a shingle, least similarity, bands and rows of each band.
 WORDS, LEAST, BANDS, ROWS = 5, 0.8, 20, 6
 
-#: Buckets of up to so many texts are compared in full; larger ones by rounds of so many leaders, see `links`.
-SMALL, LEADERS = 16, 3
+#: Buckets of up to so many texts are compared in full as pairs of rows; larger ones in blocks of about so many texts, see `links`.
+SMALL, BLOCK = 16, 512
+
+#: Leaders of a round, and open comparisons for each member above which a round of leaders comes before the blocks.
+LEADERS, OPEN = 3, 10_000
 
 #: Pairs whose keys may be broadcast (16 bytes each), and bits of the map that picks texts, as a power of two.
 BROADCAST_PAIRS, MAP_BITS = 1_000_000, 22
@@ -183,12 +186,16 @@ def maybe_in(rows: DataFrame, key: str, wanted: DataFrame) -> DataFrame:
     return rows.filter(flagged(place(F.col(key))))
 
 
+def slot_bar(least: float) -> float:
+    """Share of equal slots below which a pair is not compared exactly."""
+    return least - DEVIATIONS * (least * (1 - least) / (BANDS * ROWS)) ** 0.5
+
+
 def promising(pairs: DataFrame, sketches: DataFrame, least: float) -> DataFrame:
     """Pairs (a, b) whose signatures agree often enough that `least` is not ruled out; sketches: (key, sketch)."""
     ddl = "a long, b long"
     schema = arrow_schema(ddl)
-    slots = BANDS * ROWS
-    bar = least - DEVIATIONS * (least * (1 - least) / slots) ** 0.5
+    slots, bar = BANDS * ROWS, slot_bar(least)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -252,13 +259,96 @@ def leader_pairs(members: DataFrame, asking: DataFrame, seeds: list[int]) -> Dat
     return both.filter("key <> leader").select(F.least("key", "leader").alias("a"), F.greatest("key", "leader").alias("b")).distinct()
 
 
+def similarities(one: int, others: np.ndarray, place: np.ndarray, shingle: np.ndarray, weight: np.ndarray, bounds: np.ndarray, scratch: np.ndarray, least: float) -> np.ndarray:
+    """Exact similarities of a text to others as far as they reach `least`; smaller ones may come out as any smaller number.
+
+    place has the number of each shingle in the block and scratch a zero for each number. Where shared
+    shingles have equal weights the similarity is a quotient of sums. Else the shared share of both texts
+    bounds it from above, and only texts within the bound are worked out.
+    """
+    p, q = bounds[one], bounds[one + 1]
+    scratch[place[p:q]] = weight[p:q]
+    sizes = bounds[others + 1] - bounds[others]
+    starts = np.cumsum(sizes) - sizes
+    at = np.arange(sizes.sum()) + np.repeat(bounds[others] - starts, sizes)
+    mine, theirs = scratch[place[at]], weight[at]
+    scratch[place[p:q]] = 0
+    total, totals = weight[p:q].sum(), np.add.reduceat(theirs, starts)
+    shared = np.add.reduceat(np.minimum(mine, theirs), starts)
+    out = shared / (total + totals - shared)
+    unequal = np.add.reduceat((mine > 0) & (mine != theirs), starts, dtype=np.int64) > 0
+    bound = np.add.reduceat(np.minimum(mine / total, theirs / np.repeat(totals, sizes)), starts)
+    out[unequal] = 0.0
+    for k in np.flatnonzero(unequal & (bound >= least - 1e-9)):
+        r, t = bounds[others[k]], bounds[others[k] + 1]
+        out[k] = probability_jaccard(shingle[p:q], weight[p:q], shingle[r:t], weight[r:t])
+    return out
+
+
+def block_links(bucket: int, asks: np.ndarray, minor: np.ndarray, key: np.ndarray, root: np.ndarray, sketch: np.ndarray, bands: np.ndarray, sets: list[tuple[np.ndarray, np.ndarray]], least: float) -> list[tuple[int, int]]:
+    """Links between asking texts and the others of one block of a bucket, enough to join all that are similar.
+
+    Pairs of one class are passed over, also of a class that the block has just joined, and pairs that
+    meet in an earlier band, where they are compared as well. Texts that are minor ask in some block
+    themselves, so of two of them the lesser asks the greater.
+    """
+    label = np.unique(root, return_inverse=True)[1]
+    shingle, weight = (np.concatenate([s[k] for s in sets]) for k in (0, 1))
+    weight = weight.astype(np.float64)
+    bounds = np.cumsum([0, *(len(s[0]) for s in sets)])
+    names, place = np.unique(shingle, return_inverse=True)
+    scratch = np.zeros(len(names))
+    band = int(np.flatnonzero(bands[0] == bucket)[0])
+    bar = slot_bar(least)
+    answers = np.flatnonzero(~asks)
+    out = []
+    for x in np.flatnonzero(asks):
+        y = answers[label[answers] != label[x]]
+        y = y[(sketch[y] == sketch[x]).mean(axis=1) >= bar]
+        y = y[~(minor[y] & (key[y] < key[x])) & ~(bands[y, :band] == bands[x, :band]).any(axis=1)]
+        if not len(y):
+            continue
+        for k in y[similarities(x, y, place, shingle, weight, bounds, scratch, least) >= least - 1e-9]:
+            if label[k] != label[x]:
+                out.append((int(min(key[x], key[k])), int(max(key[x], key[k]))))
+                label[label == label[k]] = label[x]
+    return out
+
+
+def compared_in_blocks(rest: DataFrame, sketches: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """(a, b): links that join all similar texts of large buckets, from rest (bucket, key, root, major, n, open).
+
+    Members outside the largest class of a bucket are dealt over blocks of about BLOCK, all members over
+    as many parts, and each block meets each part in a group of its own, of bounded size.
+    """
+    blocks, parts = (F.ceil(F.col(c) / BLOCK).cast("int") for c in ("open", "n"))
+    dealt = lambda seed, into: F.pmod(F.xxhash64("key", F.lit(seed)), into).cast("int")
+    every = rest.select("bucket", "key", "root", F.explode(F.sequence(F.lit(0), blocks - 1)).alias("i"), dealt(1, parts).alias("c"), F.lit(False).alias("asks"), (F.col("root") != F.col("major")).alias("minor"))
+    asking = rest.filter("root <> major").select("bucket", "key", "root", dealt(2, blocks).alias("i"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("c"), F.lit(True).alias("asks"), F.lit(True).alias("minor"))
+    ddl = "a long, b long"
+    schema = arrow_schema(ddl)
+
+    def work(t: pa.Table) -> pa.Table:
+        joined = lambda c, kind: np.frombuffer(b"".join(t.column(c).to_pylist()), dtype=kind)
+        flag = lambda c: np.asarray(t.column(c).to_pylist(), dtype=bool)
+        texts = [(np.frombuffer(s, dtype=np.uint64), np.frombuffer(w, dtype=np.int32)) for s, w in zip(t.column("shingles").to_pylist(), t.column("weights").to_pylist(), strict=True)]
+        bands = np.asarray(t.column("bands").combine_chunks().flatten()).reshape(t.num_rows, -1)
+        found = block_links(t.column("bucket")[0].as_py(), flag("asks"), flag("minor"), t.column("key").to_numpy(), t.column("root").to_numpy(), joined("sketch", np.uint16).reshape(t.num_rows, -1), bands, texts, least)
+        return pa.table([pa.array([x[k] for x in found], pa.int64()) for k in (0, 1)], schema=schema)
+
+    wanted = rest.select("key").distinct()
+    load = sketches.join(wanted, "key", "left_semi").join(sets, "key")
+    return every.union(asking).join(load, "key").select("bucket", "i", "c", "key", "root", "asks", "minor", "sketch", "bands", "shingles", "weights").groupBy("bucket", "i", "c").applyInArrow(work, ddl)
+
+
 def links(members: DataFrame, sketches: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """(node, root) of texts that are linked to another one, from members (bucket, key).
+    """(node, root) of texts that are linked to another one, from members (bucket, key) and sketches (key, sketch, bands).
 
-    Buckets of at most SMALL members are compared in full. In larger ones every member is compared with a
-    leader; then rounds follow in which members outside the largest class of a bucket are compared with
-    LEADERS further ones of other classes, until a round finds no link. The pairs of a round are linear in
-    the members, and a class of n alike texts is never expanded into pairs.
+    Every two texts that share a bucket are compared unless they are in one class already. Buckets of at
+    most SMALL members are expanded into pairs. In larger ones every member is first compared with a
+    leader, and where very many comparisons are open with LEADERS further ones, in rounds that go on while
+    they halve what is open. What is still open is compared in blocks that give only the links that join
+    classes, so a class of n alike texts is never expanded into rows of pairs.
     """
     sizes = members.groupBy("bucket").agg(F.count("*").alias("n"))
     sized = materialise(members.join(sizes, "bucket"), "sized")
@@ -278,29 +368,45 @@ def links(members: DataFrame, sketches: DataFrame, sets: DataFrame, least: float
             pairs = pairs.join(roots.select(F.col("node").alias(k), F.col("root").alias(f"r{k}")), k, "left").withColumn(f"r{k}", F.coalesce(f"r{k}", k))
         return pairs.filter("ra <> rb")
 
-    found = proved(every.union(leader_pairs(large, large, [0])).distinct())
-    roots = components(found)
-    discard(found)
-    seed = 1
-    while True:
-        classed = large.join(roots.select(F.col("node").alias("key"), "root"), "key", "left").select("bucket", "key", F.coalesce("root", "key").alias("root"))
-        counts = classed.groupBy("bucket", "root").agg(F.count("*").alias("n")).groupBy("bucket").agg(F.max_by("root", F.struct("n", "root")).alias("major"), F.count("*").alias("classes"))
-        rest = materialise(classed.join(counts.filter("classes > 1"), "bucket"), "rest")
-        pairs = leader_pairs(rest, rest.filter("root <> major"), list(range(seed, seed + LEADERS)))
-        more = proved(between_classes(pairs, roots).select("a", "b"))
-        discard(rest)
+    def with_links(roots: DataFrame, more: DataFrame) -> DataFrame:
+        """The roots after further links, which are discarded with the old roots."""
         joined = materialise(between_classes(more, roots).select(F.col("ra").alias("a"), F.col("rb").alias("b")).distinct(), "joined")
         discard(more)
         if not joined.limit(1).count():
-            discard(joined, sized)
+            discard(joined)
             return roots
         # Only classes that a new link joins are renamed; texts that were alone until now are added.
-        step = components(joined).select(F.col("node").alias("root"), F.col("root").alias("new"))
-        renamed = roots.select("node", "root").join(step, "root", "left").select("node", F.coalesce("new", "root").alias("root"))
-        added = step.select(F.col("root").alias("node"), F.col("new").alias("root")).join(roots.select("node"), "node", "left_anti")
+        step = components(joined)
+        new = step.select(F.col("node").alias("root"), F.col("root").alias("new"))
+        renamed = roots.select("node", "root").join(new, "root", "left").select("node", F.coalesce("new", "root").alias("root"))
+        added = new.select(F.col("root").alias("node"), F.col("new").alias("root")).join(roots.select("node"), "node", "left_anti")
         both = materialise(renamed.union(added), "roots")
-        discard(joined, roots)
-        roots, seed = both, seed + LEADERS
+        discard(joined, step, roots)
+        return both
+
+    def still_open(roots: DataFrame) -> tuple[DataFrame, int, int]:
+        """Members of large buckets with several classes, their number, and the comparisons that are open there."""
+        classed = large.join(roots.select(F.col("node").alias("key"), "root"), "key", "left").select("bucket", "key", F.coalesce("root", "key").alias("root"))
+        counts = classed.groupBy("bucket", "root").agg(F.count("*").alias("m")).groupBy("bucket").agg(F.max_by("root", F.struct("m", "root")).alias("major"), F.count("*").alias("classes"), F.sum("m").alias("n"), (F.sum("m") - F.max("m")).alias("open"))
+        rest = materialise(classed.join(counts.filter("classes > 1"), "bucket"), "rest")
+        total = rest.agg(F.count("*").alias("n"), F.coalesce(F.sum("open"), F.lit(0)).alias("open")).first()
+        return rest, total["n"], total["open"]
+
+    found = proved(every.union(leader_pairs(large, large, [0])).distinct())
+    roots = components(found)
+    discard(found)
+    rest, n, comparisons = still_open(roots)
+    seed, before = 1, 2 * comparisons
+    while comparisons > OPEN * n and 2 * comparisons <= before:
+        pairs = leader_pairs(rest, rest.filter("root <> major"), list(range(seed, seed + LEADERS)))
+        roots = with_links(roots, proved(between_classes(pairs, roots).select("a", "b")))
+        discard(rest)
+        seed, before = seed + LEADERS, comparisons
+        rest, n, comparisons = still_open(roots)
+    if n:
+        roots = with_links(roots, materialise(compared_in_blocks(rest, sketches, sets, least), "links"))
+    discard(rest, sized)
+    return roots
 
 
 def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: float = LEAST) -> DataFrame:
@@ -326,7 +432,7 @@ def classes_of(rows: DataFrame, least: float) -> DataFrame:
     members = materialise(bucketed.join(shared, "bucket").select("bucket", "key"), "members")
     needed = materialise(members.select(F.col("key").alias("row")).distinct(), "needed")
     sets = materialise(maybe_in(rows.select("row", "text"), "row", needed).join(needed, "row", "left_semi").select(F.col("row").alias("d1"), F.lit(0).cast("long").alias("d2"), "text").transform(shingle_sets).select(F.col("d1").alias("key"), "shingles", "weights"), "sets")
-    roots = links(members, texts.select("key", "sketch"), sets, least)
+    roots = links(members, texts.select("key", "sketch", "bands"), sets, least)
     discard(members, sets, needed)
     named = texts.select("d1", "d2", "key").join(roots.select(F.col("node").alias("key"), "root"), "key", "left").select("d1", "d2", F.coalesce("root", "key").alias("root"))
     row_root = base.filter(has).select("row", "id", "d1", "d2").join(named, ["d1", "d2"]).select("row", "id", "root")

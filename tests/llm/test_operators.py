@@ -276,6 +276,32 @@ def test_large_buckets_are_not_expanded(spark):
     assert sizes == {120: 120, 1: 20}
 
 
+def test_similar_texts_that_meet_only_in_a_large_bucket_are_linked(spark):
+    """One bucket with a large class, many pairs and texts that are alone: the classes are those of brute force."""
+    rng = random.Random(5)
+    fresh = lambda n: [f"u{rng.randint(0, 10**9)}" for _ in range(n)]
+    changed = lambda w, k: [*w[:k], *fresh(1), *w[k + 1 :]]
+    base = fresh(80) + ["again"] * 9
+    words = [changed(base, rng.randrange(80)) for _ in range(30)]
+    for _ in range(4):
+        twin = fresh(80) + ["again"] * rng.randint(0, 9)
+        words += [twin, changed(twin, rng.randrange(80)) + ["again"] * rng.randint(0, 2)]
+    words += [fresh(80) for _ in range(90)]
+    sets = [shingles(" ".join(w)) for w in words]
+    roots = list(range(len(words)))
+    for a in range(len(words)):
+        for b in range(a):
+            if roots[a] != roots[b] and similarity(sets[a], sets[b]) >= 0.8 - 1e-9:
+                roots = [roots[a] if r == roots[b] else r for r in roots]
+    want = {k: min(j for j in range(len(roots)) if roots[j] == roots[k]) for k in range(len(roots)) if roots.count(roots[k]) > 1}
+    assert len(want) == 38
+    rows = spark.createDataFrame([(k, " ".join(w), k) for k, w in enumerate(words)], "id long, text string, row long")
+    sketches = minhash.band_keys(rows).selectExpr("row AS key", "sketch", f"transform(sequence(0, {minhash.BANDS - 1}), k -> if(k = 0, 1L, row * 1000 + k)) AS bands")
+    exact = rows.selectExpr("row AS d1", "0L AS d2", "text").transform(minhash.shingle_sets).selectExpr("d1 AS key", "shingles", "weights")
+    got = minhash.links(rows.selectExpr("1L AS bucket", "row AS key"), sketches, exact, 0.8)
+    assert {r["node"]: r["root"] for r in got.collect()} == want
+
+
 def strip(texts, length):
     starts = Counter(t[k : k + length] for t in texts for k in range(len(t) - length + 1))
     out = []
