@@ -215,3 +215,7 @@ def test_classifier_learns_and_calibrates():
     assert ((z > 0) == (np.asarray(y) > 0)).mean() > 0.9
     neutral = quality.train([], np.zeros(0))
     assert neutral[-1] > 0 and (neutral[: quality.SIZE] == 0).all()
+
+
+def test_bands_miss_few_pairs_at_the_threshold():
+    assert (1 - minhash.LEAST**minhash.ROWS) ** minhash.BANDS < 1e-4
