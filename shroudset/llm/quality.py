@@ -114,7 +114,7 @@ def train(rows: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, rounds:
     no rows: all weights 0 and a shift that keeps every document.
     """
     neutral = np.zeros(SIZE + 1), np.asarray([1.0, 2.0])
-    if len(rows) < 20 or labels.min() == labels.max():
+    if not len(rows) or labels.min() == labels.max():
         return np.concatenate(neutral)
     held = np.arange(len(rows)) % round(1 / CALIBRATION) == 0
     if labels[held].min() == labels[held].max() or labels[~held].min() == labels[~held].max():

@@ -219,3 +219,9 @@ def test_classifier_learns_and_calibrates():
 
 def test_bands_miss_few_pairs_at_the_threshold():
     assert (1 - minhash.LEAST**minhash.ROWS) ** minhash.BANDS < 1e-4
+
+
+def test_quality_is_fitted_on_few_labels_of_both_classes():
+    rows = [(np.asarray([k % 2]), np.asarray([quality.SCALE])) for k in range(6)]
+    w = quality.train(rows, np.asarray([k % 2 for k in range(6)], dtype=float))
+    assert w[1] > 0 > w[0]
