@@ -12,12 +12,11 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from shroudset.llm.textops import arrow_schema, batch_texts, discard, documents, free_name, materialise, mix64, slices, with_row_key, word_hashes
+from shroudset.llm.textops import arrow_schema, batch_texts, discard, documents, free_name, materialise, mix64, slices, split_hits, with_row_key, word_hashes
 
 #: Words of a shingle, least similarity, bands and rows of each band.
 WORDS, LEAST, BANDS, ROWS = 5, 0.8, 20, 4
@@ -28,8 +27,8 @@ SMALL, BLOCK = 16, 512
 #: Leaders of a round, and open comparisons for each member above which a round of leaders comes before the blocks.
 LEADERS, OPEN = 3, 10_000
 
-#: Pairs whose keys may be broadcast (16 bytes each), and bits of the map that picks texts, as a power of two.
-BROADCAST_PAIRS, MAP_BITS = 1_000_000, 22
+#: Pairs whose keys may be broadcast (16 bytes each).
+BROADCAST_PAIRS = 1_000_000
 
 #: Pairs whose signatures agree in less than `least` minus so many standard deviations are not compared exactly.
 DEVIATIONS = 4.5
@@ -167,25 +166,6 @@ def of_pairs(rows: DataFrame, pairs: DataFrame) -> DataFrame:
     return rows.join(F.broadcast(keys), "key", "left_semi")
 
 
-def maybe_in(rows: DataFrame, key: str, wanted: DataFrame) -> DataFrame:
-    """Rows whose key may be among the wanted ones: a bit map of fixed size, tested before any shuffle.
-
-    When more keys are wanted than the map can tell apart it lets more rows pass, and stays right.
-    """
-    place = lambda c: F.pmod(F.xxhash64(c), F.lit(1 << MAP_BITS))
-    flags = wanted.select(place(F.col(key)).alias("p")).groupBy(F.shiftright("p", 5).alias("w")).agg(F.bit_or(F.lit(1).cast("bigint") * F.pow(F.lit(2), F.col("p") % 32).cast("bigint")).alias("m")).toArrow()
-    words = np.zeros(1 << (MAP_BITS - 5), dtype=np.uint32)
-    words[flags.column("w").to_numpy()] = flags.column("m").to_numpy().astype(np.uint32)
-    shared = rows.sparkSession.sparkContext.broadcast(words)
-
-    @F.pandas_udf("boolean")
-    def flagged(p: pd.Series) -> pd.Series:
-        at = p.to_numpy()
-        return pd.Series((shared.value[at >> 5] >> (at & 31).astype(np.uint32) & 1).astype(bool))
-
-    return rows.filter(flagged(place(F.col(key))))
-
-
 def slot_bar(least: float) -> float:
     """Share of equal slots below which a pair is not compared exactly."""
     return least - DEVIATIONS * (least * (1 - least) / (BANDS * ROWS)) ** 0.5
@@ -341,8 +321,19 @@ def compared_in_blocks(rest: DataFrame, sketches: DataFrame, sets: DataFrame, le
     return every.union(asking).join(load, "key").select("bucket", "i", "c", "key", "root", "asks", "minor", "sketch", "bands", "shingles", "weights").groupBy("bucket", "i", "c").applyInArrow(work, ddl)
 
 
-def links(members: DataFrame, sketches: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """(node, root) of texts that are linked to another one, from members (bucket, key) and sketches (key, sketch, bands).
+def bucket_members(texts: DataFrame) -> DataFrame:
+    """(bucket, key, n, leader), written, for every band of texts (key, bands) that another text has, too.
+
+    n: texts of the bucket; leader: the one whose key hashes least. The hash does not depend on the bucket,
+    so a text leads in all its buckets and pairs with leaders repeat.
+    """
+    bucketed = texts.select("key", F.explode("bands").alias("bucket"))
+    shared = bucketed.groupBy("bucket").agg(F.count("*").alias("n"), F.min_by("key", F.xxhash64("key", F.lit(0))).alias("leader")).filter("n > 1")
+    return materialise(bucketed.join(shared, "bucket").select("bucket", "key", "n", "leader"), "members")
+
+
+def links(sized: DataFrame, sketches: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """(node, root) of texts that are linked to another one, from `bucket_members` and sketches (key, sketch, bands).
 
     Every two texts that share a bucket are compared unless they are in one class already. Buckets of at
     most SMALL members are expanded into pairs. In larger ones every member is first compared with a
@@ -350,10 +341,10 @@ def links(members: DataFrame, sketches: DataFrame, sets: DataFrame, least: float
     they halve what is open. What is still open is compared in blocks that give only the links that join
     classes, so a class of n alike texts is never expanded into rows of pairs.
     """
-    sizes = members.groupBy("bucket").agg(F.count("*").alias("n"))
-    sized = materialise(members.join(sizes, "bucket"), "sized")
-    small, large = sized.filter(F.col("n") <= SMALL).select("bucket", "key"), sized.filter(F.col("n") > SMALL).select("bucket", "key")
-    every = small.alias("x").join(small.alias("y"), (F.col("x.bucket") == F.col("y.bucket")) & (F.col("x.key") < F.col("y.key"))).select(F.col("x.key").alias("a"), F.col("y.key").alias("b"))
+    large = sized.filter(F.col("n") > SMALL).select("bucket", "key")
+    met = sized.filter(F.col("n") <= SMALL).groupBy("bucket").agg(F.collect_list("key").alias("keys"))  # at most SMALL
+    every = met.select(F.explode(F.expr("flatten(transform(keys, x -> transform(filter(keys, y -> y > x), y -> named_struct('a', x, 'b', y))))")).alias("p")).select("p.a", "p.b")
+    led = sized.filter((F.col("n") > SMALL) & (F.col("key") != F.col("leader"))).select(F.least("key", "leader").alias("a"), F.greatest("key", "leader").alias("b"))
 
     def proved(pairs: DataFrame) -> DataFrame:
         every_pair = materialise(pairs, "pairs")
@@ -392,7 +383,7 @@ def links(members: DataFrame, sketches: DataFrame, sets: DataFrame, least: float
         total = rest.agg(F.count("*").alias("n"), F.coalesce(F.sum("open"), F.lit(0)).alias("open")).first()
         return rest, total["n"], total["open"]
 
-    found = proved(every.union(leader_pairs(large, large, [0])).distinct())
+    found = proved(every.union(led).distinct())
     roots = components(found)
     discard(found)
     rest, n, comparisons = still_open(roots)
@@ -405,7 +396,7 @@ def links(members: DataFrame, sketches: DataFrame, sets: DataFrame, least: float
         rest, n, comparisons = still_open(roots)
     if n:
         roots = with_links(roots, materialise(compared_in_blocks(rest, sketches, sets, least), "links"))
-    discard(rest, sized)
+    discard(rest)
     return roots
 
 
@@ -427,13 +418,12 @@ def classes_of(rows: DataFrame, least: float) -> DataFrame:
     # A text is named by its first row: one key for each distinct word sequence.
     texts = base.filter(has).groupBy("d1", "d2").agg(F.min("row").alias("key"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch"))
     texts = materialise(texts, "texts")
-    bucketed = texts.select("key", F.explode("bands").alias("bucket"))
-    shared = bucketed.groupBy("bucket").agg(F.count("*").alias("n")).filter("n > 1").select("bucket")
-    members = materialise(bucketed.join(shared, "bucket").select("bucket", "key"), "members")
-    needed = materialise(members.select(F.col("key").alias("row")).distinct(), "needed")
-    sets = materialise(maybe_in(rows.select("row", "text"), "row", needed).join(needed, "row", "left_semi").select(F.col("row").alias("d1"), F.lit(0).cast("long").alias("d2"), "text").transform(shingle_sets).select(F.col("d1").alias("key"), "shingles", "weights"), "sets")
+    members = bucket_members(texts)
+    # Texts outside these buckets need no sets; a few that the map cannot tell apart are worked out in vain.
+    wanted, _ = split_hits(rows.select("row", "text"), "row", members.select(F.col("key").alias("row")))
+    sets = materialise(wanted.select(F.col("row").alias("d1"), F.lit(0).cast("long").alias("d2"), "text").transform(shingle_sets).select(F.col("d1").alias("key"), "shingles", "weights"), "sets")
     roots = links(members, texts.select("key", "sketch", "bands"), sets, least)
-    discard(members, sets, needed)
+    discard(members, sets)
     named = texts.select("d1", "d2", "key").join(roots.select(F.col("node").alias("key"), "root"), "key", "left").select("d1", "d2", F.coalesce("root", "key").alias("root"))
     row_root = base.filter(has).select("row", "id", "d1", "d2").join(named, ["d1", "d2"]).select("row", "id", "root")
     row_root = materialise(row_root.union(base.filter(~has).select("row", "id", F.col("row").alias("root"))), "classes")
@@ -448,8 +438,10 @@ def keep_one(docs: DataFrame, least: float = LEAST) -> DataFrame:
     key = free_name(docs, "__row")
     keyed = with_row_key(docs, key)
     classes = classes_of(keyed.select(F.col(key).alias("row"), F.col("doc_id").cast("long").alias("id"), "text"), least)
-    gone = classes.filter(~F.col("kept")).select(F.col("row").alias(key))
-    return keyed.join(gone, key, "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+    gone = materialise(classes.filter(~F.col("kept")).select(F.col("row").alias(key)), "gone")
+    hit, other = split_hits(keyed, key, gone)  # only texts that may go are moved
+    own = [F.col(f"`{c}`") for c in docs.columns]
+    return hit.join(gone, key, "left_anti").select(*own).union(other.select(*own))
 
 
 def op9_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:

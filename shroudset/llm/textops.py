@@ -110,7 +110,7 @@ def span_hash(prefix: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndar
 
 
 def _pieces(text: bytes) -> list[bytes]:
-    """A long text cut at white space into pieces of about BLOCK_BYTES."""
+    """A long text cut at white space into pieces of about BLOCK_BYTES; together they are the text."""
     out, at = [], 0
     while len(text) - at > BLOCK_BYTES:
         cut = at + BLOCK_BYTES
@@ -129,41 +129,50 @@ def _pieces(text: bytes) -> list[bytes]:
     return out
 
 
-def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """64-bit hashes of all words of all texts and, for text i, its range bounds[i]:bounds[i+1].
+def word_spans(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(hash, first byte, last byte + 1) of all words of all texts, and for text i its range bounds[i]:bounds[i+1].
 
-    A word is a maximal run of bytes other than ASCII white space.
+    A word is a maximal run of bytes other than ASCII white space; places count from the start of its text.
     """
-    parts: list[np.ndarray] = []
+    parts: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
     counts = np.zeros(len(texts) + 1, dtype=np.int64)
-    group: list[bytes] = []
-    owner: list[int] = []
+    group: list[tuple[int, int, bytes]] = []
     size = 0
 
     def flush() -> None:
         nonlocal size
         if not group:
             return
-        data = np.frombuffer(b" " + b" ".join(group) + b" ", dtype=np.uint8)
+        data = np.frombuffer(b" " + b" ".join(t for _, _, t in group) + b" ", dtype=np.uint8)
         space = IS_SPACE[data]
         starts = np.flatnonzero(space[:-1] & ~space[1:]) + 1
         ends = np.flatnonzero(~space[:-1] & space[1:]) + 1
-        parts.append(span_hash(prefix_hash(data, _WORD_BYTES), starts, ends))
-        edges = np.cumsum([1] + [len(t) + 1 for t in group])
-        np.add.at(counts, np.asarray(owner) + 1, np.diff(np.searchsorted(starts, edges)))
+        edges = np.cumsum([1] + [len(t) + 1 for _, _, t in group])
+        inside = np.diff(np.searchsorted(starts, edges))
+        shift = np.repeat(np.asarray([at for _, at, _ in group]) - edges[:-1], inside)
+        parts.append((span_hash(prefix_hash(data, _WORD_BYTES), starts, ends), starts + shift, ends + shift))
+        np.add.at(counts, np.asarray([i for i, _, _ in group]) + 1, inside)
         group.clear()
-        owner.clear()
         size = 0
 
     for i, text in enumerate(texts):
+        at = 0
         for piece in [text] if len(text) <= BLOCK_BYTES else _pieces(text):
             if size + len(piece) > BLOCK_BYTES:
                 flush()
-            group.append(piece)
-            owner.append(i)
+            group.append((i, at, piece))
+            at += len(piece)
             size += len(piece)
     flush()
-    return (np.concatenate(parts) if parts else np.zeros(0, dtype=np.uint64)), np.cumsum(counts)
+    kinds = (np.uint64, np.int64, np.int64)
+    hashes, starts, ends = (np.concatenate([p[k] for p in parts]) if parts else np.zeros(0, dtype=t) for k, t in enumerate(kinds))
+    return hashes, starts, ends, np.cumsum(counts)
+
+
+def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hashes of all words of all texts and, for text i, its range bounds[i]:bounds[i+1]."""
+    hashes, _, _, bounds = word_spans(texts)
+    return hashes, bounds
 
 
 def batch_texts(column: pa.Array) -> list[bytes]:
@@ -235,6 +244,26 @@ def discard(*frames: DataFrame) -> None:
         place.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(place, True)
 
 
+#: Bits of the map that tells rows that may be hit from the others, as a power of two: at most 2**18 words of 64 bits.
+MAP_BITS = 24
+
+
+def split_hits(rows: DataFrame, key: str, wanted: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(rows whose key may be among those of `wanted`, the other rows), told apart before any shuffle.
+
+    Both are narrow: the keys are folded into a bit map of fixed size, which is broadcast. Where more keys
+    are wanted than the map can tell apart more rows are in the first part; none is ever missing there.
+    """
+    p, w, m = (free_name(rows, x) for x in ("__place", "__word", "__bits"))
+    place = F.pmod(F.xxhash64(F.col(key)), F.lit(1 << MAP_BITS))
+    bit = F.expr(f"shiftleft(1L, cast({p} & 63 AS int))")
+    words = materialise(wanted.select(place.alias(p)).groupBy(F.shiftright(p, 6).alias(w)).agg(F.bit_or(bit).alias(m)), "map")
+    marked = rows.withColumn(p, place).join(F.broadcast(words), F.shiftright(p, 6) == F.col(w), "left")
+    hit = F.expr(f"coalesce(shiftright({m}, cast({p} & 63 AS int)) & 1L, 0L)")
+    own = [F.col(f"`{c}`") for c in rows.columns]
+    return marked.filter(hit == 1).select(*own), marked.filter(hit == 0).select(*own)
+
+
 #: Plan nodes over which a file scan keeps its rows in place whatever columns are read.
 _STEADY = {"Project", "Filter", "LogicalRelation", "SubqueryAlias", "InMemoryRelation"}
 

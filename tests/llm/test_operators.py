@@ -3,6 +3,7 @@
 import hashlib
 import math
 import random
+import re
 import zlib
 from collections import Counter
 
@@ -298,7 +299,8 @@ def test_similar_texts_that_meet_only_in_a_large_bucket_are_linked(spark):
     rows = spark.createDataFrame([(k, " ".join(w), k) for k, w in enumerate(words)], "id long, text string, row long")
     sketches = minhash.band_keys(rows).selectExpr("row AS key", "sketch", f"transform(sequence(0, {minhash.BANDS - 1}), k -> if(k = 0, 1L, row * 1000 + k)) AS bands")
     exact = rows.selectExpr("row AS d1", "0L AS d2", "text").transform(minhash.shingle_sets).selectExpr("d1 AS key", "shingles", "weights")
-    got = minhash.links(rows.selectExpr("1L AS bucket", "row AS key"), sketches, exact, 0.8)
+    members = rows.selectExpr("1L AS bucket", "row AS key", f"{len(words)}L AS n", "17L AS leader")
+    got = minhash.links(members, sketches, exact, 0.8)
     assert {r["node"]: r["root"] for r in got.collect()} == want
 
 
@@ -317,7 +319,7 @@ def strip(texts, length):
 
 def test_suffix_dedup(docs):
     rows = texts_of(docs)
-    got = sorted((tuple(r) for r in suffix_dedup.removed(docs).collect()), key=repr)
+    got = sorted((tuple(r)[:5] for r in suffix_dedup.removed(docs).collect()), key=repr)
     want = sorted(((i, *w) for (i, _), w in zip(rows, strip([t.encode() for _, t in rows], 400), strict=True)), key=repr)
     assert got == want
 
@@ -328,16 +330,54 @@ def test_suffix_dedup_of_random_strings(spark, seed, together):
     rng = random.Random(seed)
     texts = ["".join(rng.choice("ab" if k % 2 else "abcd") for _ in range(rng.randint(0, 200))) for k in range(40)]
     texts += [texts[k][3:90] + texts[k + 1][10:70] for k in range(0, 20, 2)] + ["ab" * 60, "a" * 77, ""]
-    got = sorted(tuple(r) for r in suffix_dedup.removed(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4), 12, together).collect())
+    bar = suffix_dedup.Bar("byte", 12, 64)
+    got = sorted(tuple(r)[:5] for r in suffix_dedup.removed(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4), bar, together=together).collect())
     assert got == [(k, *w) for k, w in enumerate(strip([t.encode() for t in texts], 12))]
 
 
+def passage_bytes(texts, length):
+    """Bytes of each text that lie in a string of `length` words found twice."""
+    spans = [[m.span() for m in re.finditer(r"[^\x20\x09-\x0d]+", t)] for t in texts]
+    every = Counter(t[w[k][0] : w[k + length - 1][1]] for t, w in zip(texts, spans) for k in range(len(w) - length + 1))
+    out = []
+    for t, w in zip(texts, spans):
+        gone = bytearray(len(t))
+        for k in range(len(w) - length + 1):
+            x, y = w[k][0], w[k + length - 1][1]
+            if every[t[x:y]] > 1:
+                gone[x:y] = b"\1" * (y - x)
+        out.append((sum(gone), sum(gone[k] and not (k and gone[k - 1]) for k in range(len(t)))))
+    return out
+
+
+@pytest.mark.parametrize("together", [0, 10**9])
+@pytest.mark.parametrize("block", [1 << 20, 16])
+def test_repeated_passages_of_words(spark, together, block, monkeypatch):
+    rng = random.Random(block)
+    monkeypatch.setattr(suffix_dedup, "WORD_BLOCK", block)
+    texts = [rng.choice(["", " ", "\n"]) + "".join(rng.choice("abc") * rng.randint(1, 2) + rng.choice([" ", "  ", "\n"]) for _ in range(rng.randint(0, 60))) for _ in range(40)]
+    texts += [texts[k][3:50] + " " + texts[k + 1][4:60] for k in range(0, 30, 2)] + ["a " * 50, "ab ab " * 30, "word words", ""]
+    bar = suffix_dedup.Bar("word", 6, 3)
+    got = sorted(tuple(r) for r in suffix_dedup.removed(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4), passages=bar, together=together).collect())
+    assert [g[5:] for g in got] == passage_bytes(texts, 6)
+    assert any(g[5] for g in got) and not all(g[5] for g in got)
+
+
+def test_passages_of_the_stage(spark):
+    """Fifty words that two documents share go from both, forty-nine stay; other columns and null texts too."""
+    words = lambda n, x: " ".join(f"{x}{k}" for k in range(n))
+    shared, short = words(50, "p"), words(49, "q")
+    rows = [(1, f"{words(30, 'a')} {shared} end", "x"), (2, f"start {shared}\n{words(9, 'b')}", "y"), (3, f"one {short} two", "z"), (4, f"three {short} four", "z"), (5, None, "n"), (6, "", "n")]
+    got = {r["doc_id"]: (r["text"], r["__place"]) for r in suffix_dedup.strip_repeats(spark.createDataFrame(rows, "doc_id long, text string, __place string")).collect()}
+    assert got == {1: (f"{words(30, 'a')}  end", "x"), 2: (f"start \n{words(9, 'b')}", "y"), 3: (rows[2][1], "z"), 4: (rows[3][1], "z"), 5: (None, "n"), 6: ("", "n")}
+
+
 def test_collision_falls_back_to_bytes(monkeypatch):
     contexts = [b"0123456789abcdef" + bytes([65 + k]) * 4 for k in range(3)] + [b"0123456789abcdeX" + b"Q" * 4]
-    args = (np.zeros(4, dtype=np.int64), np.zeros(4, dtype=np.int64), np.asarray([5, 5, 5, 5]), np.ones(4, dtype=np.int64), contexts, 16)
+    args = (np.zeros(4, dtype=np.int64), np.zeros(4, dtype=np.int64), contexts, suffix_dedup.Bar("byte", 16, 16))
     right = suffix_dedup.repeated_in_groups(*args)
     monkeypatch.setattr(suffix_dedup, "mix64", lambda x: x & np.uint64(0))
-    assert suffix_dedup.repeated_in_groups(*args) == right == [[(0, 0)], [(0, 0)], [(0, 0)], []]
+    assert suffix_dedup.repeated_in_groups(*args) == right == [[(0, 16)], [(0, 16)], [(0, 16)], []]
 
 
 def test_stages_keep_columns(docs, empty):

@@ -171,9 +171,9 @@ def test_anchors_cover_every_string_once():
     rng = random.Random(6)
     texts = [bytes(rng.choice(b"abcd") for _ in range(n)) for n in (0, 19, 20, 21, 300)] + [b"xy" * 100, b"z" * 90]
     seen = {}
-    for d, h, place, low, high in suffix_dedup.anchors(texts, 20, 6):
-        for row in zip(d.tolist(), h.tolist(), place.tolist(), low.tolist(), high.tolist(), strict=True):
-            for p in range(row[3], row[4] + 1):
+    for d, h, place, low, stop in suffix_dedup.anchors(texts, suffix_dedup.Bar("byte", 20, 6)):
+        for row in zip(d.tolist(), h.tolist(), place.tolist(), low.tolist(), stop.tolist(), strict=True):
+            for p in range(row[3], row[4] - 19):
                 assert (row[0], p) not in seen and p <= row[2] <= p + 14
                 seen[row[0], p] = (row[1], row[2] - p)
     assert len(seen) == sum(max(0, len(t) - 19) for t in texts)
