@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from shroudset.llm import langid, minhash, packing, quality, suffix_dedup
 from shroudset.llm.bpe import default_vocabulary
@@ -28,9 +29,10 @@ def keep_one_of_each_class(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 
 def remove_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts without any passage that also occurs elsewhere; every document stays, n_chars follows its text."""
+    """Texts without any passage of 50 words that also occurs elsewhere; every document stays, n_chars follows its text."""
     ship(spark)
-    return suffix_dedup.strip_repeats(docs)
+    kept = suffix_dedup.strip_repeats(docs)
+    return kept.withColumn("n_chars", F.coalesce(F.length("text").cast(kept.schema["n_chars"].dataType), "n_chars"))
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
