@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql import Window as W
 
-from shroudset.llm.textops import arrow_schema, documents, slices
+from shroudset.llm.textops import arrow_schema, documents, materialise, slices, split_hits
 
 
 #: Ranges of ids at least; there are two for each input split beyond that.
@@ -74,20 +74,24 @@ def _canonical_column(column: Column) -> Column:
 def exact_groups(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, fingerprint, class_id, n_members): documents with equal canonical text share a class.
 
-    Only the digest travels for documents that are alone in their bucket. Members of larger buckets
-    are grouped on digest and canonical text together, which compares the bytes; the map side of that
-    aggregate already folds copies, so a bucket with a third of all rows makes few shuffled rows.
-    Null text: empty. Rows with a null id are kept, class_id is the least non-null id of the class
-    (null if it has none).
+    Only digests travel for documents that are alone in their bucket. Texts of larger buckets are grouped
+    on digest and canonical text together, which compares the bytes; the map side of that aggregate
+    already folds copies, so a bucket with a third of all rows makes few shuffled rows. Rows find their
+    class by the SHA-256 of the canonical text. Null text: empty. Rows with a null id are kept, class_id
+    is the least non-null id of the class (null if it has none).
     """
-    prints = fingerprints(df, id_col, text_col).select(F.col(id_col), "fingerprint")
+    prints = materialise(fingerprints(df, id_col, text_col).select(F.col(id_col), "fingerprint"), "prints")
     buckets = prints.groupBy("fingerprint").agg(F.count("*").alias("__n"), F.min(id_col).alias("__first"))
-    shared = buckets.filter("__n > 1").select("fingerprint")
-    forms = df.select(F.col(id_col), _canonical_column(F.coalesce(F.col(text_col), F.lit(""))).alias("__form"))
+    shared = materialise(buckets.filter("__n > 1").select("fingerprint"), "shared")
+    wanted = prints.join(shared, "fingerprint", "left_semi").select(F.coalesce(F.col(id_col).cast("string"), F.lit("")).alias("__name"))
+    named = df.select(F.col(id_col), F.coalesce(F.col(text_col), F.lit("")).alias("__text"), F.coalesce(F.col(id_col).cast("string"), F.lit("")).alias("__name"))
+    hit, _ = split_hits(named, "__name", wanted)
+    forms = hit.select(id_col, _canonical_column(F.col("__text")).alias("__form"))
     forms = forms.select(id_col, "__form", _digest_column(F.col("__form")).alias("fingerprint"))
     several = forms.join(shared, "fingerprint", "left_semi")
     classes = several.groupBy("fingerprint", "__form").agg(F.min(id_col).alias("class_id"), F.count("*").alias("n_members"))
-    grouped = several.join(classes, ["fingerprint", "__form"]).select(id_col, "fingerprint", "class_id", "n_members")
+    sealed = classes.select("fingerprint", F.sha2("__form", 256).alias("__seal"), "class_id", "n_members")
+    grouped = several.select(id_col, "fingerprint", F.sha2("__form", 256).alias("__seal")).join(sealed, ["fingerprint", "__seal"]).select(id_col, "fingerprint", "class_id", "n_members")
     single = buckets.filter("__n = 1").select(F.col("__first").alias(id_col), "fingerprint", F.col("__first").alias("class_id"), F.col("__n").alias("n_members"))
     return grouped.unionByName(single)
 
@@ -162,4 +166,9 @@ def edited_fingerprints(df: DataFrame, ranges: int = RANGES) -> DataFrame:
 
 
 def op2_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return edited_fingerprints(documents(spark, sf_dir))
+    """The rows of `edited_fingerprints` for all documents, with class_id and n_members of `exact_groups`."""
+    docs = documents(spark, sf_dir)
+    classes = exact_groups(docs).dropDuplicates(["doc_id", "fingerprint"]).select(F.col("doc_id").alias("__id"), F.col("fingerprint").alias("__print"), "class_id", "n_members")
+    rows = edited_fingerprints(docs)
+    met = rows.join(classes, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("fingerprint") == F.col("__print")), "left")
+    return met.select(*rows.columns, "class_id", "n_members")

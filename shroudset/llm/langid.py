@@ -28,35 +28,35 @@ def has_letter(text: str) -> bool:
     return bool(_ASCII_LETTER.search(text)) or (not text.isascii() and any(map(str.isalpha, text)))
 
 
-def gram_counts(texts: list[str]) -> Iterator[tuple[int, np.ndarray]]:
-    """(first row, counts rows x buckets) for groups of texts; n-grams never cross texts."""
-    size = 1 << BUCKET_BITS
+def grams(texts: list[str]) -> Iterator[tuple[int, int, list[tuple[np.ndarray, np.ndarray]]]]:
+    """(first text, texts, (text, bucket) of every n-gram for each length) for groups of texts.
 
-    def count(group: list[str]) -> np.ndarray:
+    A text is lower-cased and stands between two blanks; n-grams never cross texts.
+    """
+    def hashed(group: list[str]) -> list[tuple[np.ndarray, np.ndarray]]:
         padded = [f" {t.lower()} " for t in group]
         codes = np.frombuffer("".join(padded).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
         owner = np.repeat(np.arange(len(group), dtype=np.int32), [len(t) for t in padded])
-        total = np.zeros(len(group) * size, dtype=np.int64)
+        out = []
         h = np.zeros(len(codes), dtype=np.uint32)
         for n in range(1, max(LENGTHS) + 1):
             h = (h[: len(codes) - n + 1] ^ codes[n - 1 :]) * np.uint32(0x9E3779B1)
             h ^= h >> np.uint32(15)
             if n in LENGTHS:
                 own = owner[: len(h)]
-                key = (own << BUCKET_BITS) | ((h * np.uint32(0x85EBCA77)) >> np.uint32(32 - BUCKET_BITS)).astype(np.int32)
                 inside = own == owner[n - 1 :]
-                total += np.bincount(key[inside], minlength=len(total))
-        return total.reshape(len(group), size)
+                out.append((own[inside], ((h * np.uint32(0x85EBCA77)) >> np.uint32(32 - BUCKET_BITS)).astype(np.int32)[inside]))
+        return out
 
     at, group, held = 0, [], 0
     for t in texts:
         group.append(t)
         held += len(t)
-        if len(group) == 128 or held > 1 << 20:
-            yield at, count(group)
+        if held > 1 << 20:
+            yield at, len(group), hashed(group)
             at, group, held = at + len(group), [], 0
     if group:
-        yield at, count(group)
+        yield at, len(group), hashed(group)
 
 
 def remainder(id_col: str, modulus: int) -> Column:
@@ -83,12 +83,13 @@ def fit(df: DataFrame, text_col: str = "text", lang_col: str = "lang") -> tuple[
 
         for b in slices(batches, text_at=0):
             langs = np.asarray(b.column(1).to_pylist(), dtype=object)
-            for at, counts in gram_counts(b.column(0).to_pylist()):
-                here = langs[at : at + len(counts)]
+            for at, n, found in grams(b.column(0).to_pylist()):
+                here = langs[at : at + n]
                 for lang in dict.fromkeys(here.tolist()):
                     mine = here == lang
-                    total = sums.setdefault(lang, np.zeros(counts.shape[1] + 1, dtype=np.int64))
-                    total[:-1] += counts[mine].sum(axis=0)
+                    total = sums.setdefault(lang, np.zeros((1 << BUCKET_BITS) + 1, dtype=np.int64))
+                    for owner, bucket in found:
+                        total[:-1] += np.bincount(bucket[mine[owner]], minlength=1 << BUCKET_BITS)
                     total[-1] += int(mine.sum())  # documents, for the prior
                 if len(sums) > 256:
                     yield from rows()
@@ -105,8 +106,8 @@ def fit(df: DataFrame, text_col: str = "text", lang_col: str = "lang") -> tuple[
     place = {lang: k for k, lang in enumerate(langs)}
     for lang, cells in zip(got.column(0).to_pylist(), got.column(1).to_pylist(), strict=True):
         counts[place[lang], [c["bucket"] for c in cells]] = [c["n"] for c in cells]
-    grams, priors = counts[:, :-1] + SMOOTHING, counts[:, -1:]
-    logs = np.log(grams / grams.sum(axis=1, keepdims=True)) if langs else grams
+    smoothed, priors = counts[:, :-1] + SMOOTHING, counts[:, -1:]
+    logs = np.log(smoothed / smoothed.sum(axis=1, keepdims=True)) if langs else smoothed
     return langs, np.hstack([logs, np.log(priors / priors.sum())] if langs else [logs, priors]).astype(np.float32)
 
 
@@ -116,9 +117,12 @@ def predict(texts: list[str | None], langs: list[str], matrix: np.ndarray) -> tu
     if not langs:
         return names, scores
     logs, prior = matrix[:, :-1], matrix[:, -1]
-    for at, counts in gram_counts([t or "" for t in texts]):
-        evidence = counts.astype(np.float32) @ logs.T
-        n = counts.sum(axis=1, keepdims=True)
+    for at, rows, found in grams([t or "" for t in texts]):
+        evidence, n = np.zeros((rows, len(langs))), np.zeros((rows, 1))
+        for owner, bucket in found:  # only the buckets that occur
+            n[:, 0] += np.bincount(owner, minlength=rows)
+            for k in range(len(langs)):
+                evidence[:, k] += np.bincount(owner, logs[k][bucket], minlength=rows)
         points = evidence * (EVIDENCE / np.maximum(n, EVIDENCE)) + prior
         points = np.exp(points - points.max(axis=1, keepdims=True))
         points /= points.sum(axis=1, keepdims=True)
@@ -131,7 +135,11 @@ def predict(texts: list[str | None], langs: list[str], matrix: np.ndarray) -> tu
 
 
 def identify(df: DataFrame, model: tuple[list[str], np.ndarray], text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
-    """Columns `keep` of every row with lang_pred and score. Narrow; a kept column may have either name's clash only under another name."""
+    """Columns `keep` of every row with lang_pred and score, which must not be among them. Narrow.
+
+    Null text and text without a letter: `und` with score 0. Equal texts have equal answers; of languages
+    with equal scores the first by name is taken.
+    """
     spark = df.sparkSession
     shared = spark.sparkContext.broadcast(model)
     source = df.select(F.col(text_col).alias("__text"), *keep)
@@ -148,13 +156,18 @@ def identify(df: DataFrame, model: tuple[list[str], np.ndarray], text_col: str =
 
 
 def language_ids(df: DataFrame, modulus: int = 4, held: int = 2) -> DataFrame:
-    """doc_id, held_out, lang_pred, score; documents of remainder `held` are never learned from."""
+    """doc_id, held_out, lang_pred, score; documents of remainder `held` are never learned from.
+
+    Each row for itself, also of a null or repeated id. Rows of null text or null lang teach nothing; where
+    no row teaches, all are `und`. Other columns are not read; an empty table gives no rows.
+    """
     model = fit(df.filter(remainder("doc_id", modulus) != held))
     named = identify(df.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), model, "text", ("doc_id",))
     return named.select("doc_id", (remainder("doc_id", modulus) == held).alias("held_out"), "lang_pred", "score")
 
 
 def op8_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language and score of all documents, learned from those that are not held out."""
     return language_ids(documents(spark, sf_dir))
 
 

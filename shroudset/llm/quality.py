@@ -9,9 +9,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from shroudset.llm.textops import arrow_schema, documents, mix64, slices, word_hashes
+from shroudset.llm.textops import BLOCK_BYTES, arrow_schema, batch_texts, documents, mix64, release_memory, slices, word_hashes
 
-#: Buckets of words and of character n-grams; length of the latter (bytes of UTF-8).
+#: Buckets of words and pairs of words, and of character n-grams; length of the latter (bytes of UTF-8).
 WORD_BITS, CHAR_BITS, CHAR_N = 15, 15, 4
 
 #: The classifier is fitted on at most so many labelled documents, those whose hashed ids are least.
@@ -56,29 +56,52 @@ def repeated_words(hashes: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return np.bincount(owner[covered], minlength=len(out))
 
 
-def features(texts: list[bytes], hashes: np.ndarray, bounds: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """(word buckets, n-gram buckets) of each text; a feature is a bucket's share within its kind."""
-    words = (hashes >> np.uint64(64 - WORD_BITS)).astype(np.int64)
-    for i, text in enumerate(texts):
-        data = np.frombuffer(text.lower(), dtype=np.uint8).astype(np.uint32)
-        m = max(0, len(data) - CHAR_N + 1)
+def word_buckets(hashes: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(text, bucket) of every word, then of every pair of neighbouring words of a text."""
+    owner = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds))
+    pairs = mix64(hashes[:-1] * np.uint64(0x9E3779B97F4A7C15) + hashes[1:])
+    inside = owner[1:] == owner[:-1]
+    every = np.concatenate([hashes, pairs[inside]])
+    return np.concatenate([owner, owner[1:][inside]]), (every >> np.uint64(64 - WORD_BITS)).astype(np.int64)
+
+
+def gram_buckets(texts: list[bytes]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(text, bucket) of every character n-gram of all texts in lower case, in blocks; none crosses texts."""
+    data = np.frombuffer(b"".join(t.lower() for t in texts), dtype=np.uint8)
+    ends = np.cumsum([len(t) for t in texts])
+    for x in range(0, max(0, len(data) - CHAR_N + 1), BLOCK_BYTES):
+        block = data[x : x + BLOCK_BYTES + CHAR_N - 1].astype(np.uint32)
+        m = len(block) - CHAR_N + 1
         h = np.zeros(m, dtype=np.uint32)
         for k in range(CHAR_N):
-            h = h * np.uint32(0x01000193) ^ data[k : k + m] * np.uint32(0x9E3779B1)
-        yield words[bounds[i] : bounds[i + 1]], (h >> np.uint32(32 - CHAR_BITS)).astype(np.int64) + (1 << WORD_BITS)
+            h = h * np.uint32(0x01000193) ^ block[k : k + m] * np.uint32(0x9E3779B1)
+        owner = np.searchsorted(ends, np.arange(x, x + m), side="right")
+        inside = np.arange(x + CHAR_N, x + m + CHAR_N) <= ends[owner]
+        yield owner[inside], (h >> np.uint32(32 - CHAR_BITS)).astype(np.int64)[inside] + (1 << WORD_BITS)
 
 
 def logits(texts: list[bytes], hashes: np.ndarray, bounds: np.ndarray, weights: np.ndarray) -> np.ndarray:
-    """weights @ features + bias; a text without words or n-grams has only the bias."""
-    out = np.full(len(texts), weights[-1], dtype=np.float64)
-    for i, (words, grams) in enumerate(features(texts, hashes, bounds)):
-        if len(words):
-            out[i] += SCALE * weights[words].mean()
-        if len(grams):
-            out[i] += SCALE * weights[grams].mean()
+    """weights @ features + bias; a feature is a bucket's share within its kind. A text without words has only
+    what its n-grams give, one without either only the bias."""
+    n = len(texts)
+    out = np.full(n, weights[-1], dtype=np.float64)
+    for parts in ([word_buckets(hashes, bounds)], gram_buckets(texts)):
+        sums, counts = np.zeros(n), np.zeros(n)
+        for owner, bucket in parts:
+            sums += np.bincount(owner, weights[bucket], minlength=n)
+            counts += np.bincount(owner, minlength=n)
+        out += SCALE * sums / np.maximum(counts, 1)
     return out
 
 
+def sparse_features(text: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """(buckets, values) of one text."""
+    hashes, bounds = word_hashes([text])
+    kinds = [word_buckets(hashes, bounds)[1], np.concatenate([np.zeros(0, dtype=np.int64), *(b for _, b in gram_buckets([text]))])]
+    both = [(np.unique(kind, return_counts=True), max(len(kind), 1)) for kind in kinds]
+    return np.concatenate([u for (u, _), _ in both]).astype(np.int32), np.concatenate([SCALE * c / n for (_, c), n in both]).astype(np.float32)
+
+
 #: Frequencies are scaled so that one regularisation suits both kinds.
 SCALE = 30.0
 
@@ -144,7 +167,10 @@ def train(rows: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, rounds:
 
 
 def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> np.ndarray:
-    """Fits on a bounded sample: the `rows` labelled documents of least hashed id. Labels of an id are averaged."""
+    """Fits on a bounded sample: the `rows` labelled documents of least hashed id. Labels of an id are averaged.
+
+    Rows of null text, id or label are passed over; an id that occurs twice counts twice.
+    """
     marks = labels.filter("doc_id IS NOT NULL AND quality IS NOT NULL").groupBy("doc_id").agg((F.avg("quality") >= 0.5).cast("double").alias("y"))
     chosen = marks.orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)  # bounded, so it may be broadcast
     ddl = "doc_id long, y double, buckets array<int>, weights array<float>"
@@ -152,20 +178,17 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> np.ndarray:
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
-            texts = [t.encode() for t in b.column(1).to_pylist()]
-            hashes, bounds = word_hashes(texts)
-            index, value = [], []
-            for words, grams in features(texts, hashes, bounds):
-                both = [(np.unique(part, return_counts=True), len(part)) for part in (words, grams)]
-                index.append(np.concatenate([u for (u, _), _ in both]).astype(np.int32))
-                value.append(np.concatenate([SCALE * c / max(n, 1) for (_, c), n in both]).astype(np.float32))
+            index, value = zip(*(sparse_features(t) for t in batch_texts(b.column(1))), strict=True)
             lists = [pa.array(x, f.type) for x, f in zip((index, value), list(schema)[2:], strict=True)]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), *lists], schema=schema)
 
     some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).filter("text IS NOT NULL").join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "y")
     got = some.mapInArrow(work, ddl).toArrow().sort_by("doc_id")
     sparse = [(np.asarray(i, dtype=np.int64), np.asarray(v)) for i, v in zip(got.column("buckets").to_numpy(zero_copy_only=False), got.column("weights").to_numpy(zero_copy_only=False), strict=True)] if got.num_rows else []
-    return train(sparse, got.column("y").to_numpy() if got.num_rows else np.zeros(0))
+    model = train(sparse, got.column("y").to_numpy() if got.num_rows else np.zeros(0))
+    del got, sparse
+    release_memory()
+    return model
 
 
 STATS = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, quality double, kept boolean"
@@ -189,7 +212,11 @@ def measure(texts: list[str | None], model: np.ndarray, threshold: float = THRES
 
 
 def quality(docs: DataFrame, model: np.ndarray, threshold: float = THRESHOLD) -> DataFrame:
-    """doc_id and STATS of every row. Narrow; the model is an array of fixed size."""
+    """doc_id and STATS of every row. Narrow; the model is an array of fixed size.
+
+    Null text: no words, so the base rule fails it, as it does an empty one. Repeated and null ids: each row
+    for itself. Other columns are not read; an empty table gives no rows.
+    """
     ddl = f"doc_id long, {STATS}"
     schema, shared = arrow_schema(ddl), docs.sparkSession.sparkContext.broadcast(model)
 
@@ -202,7 +229,7 @@ def quality(docs: DataFrame, model: np.ndarray, threshold: float = THRESHOLD) ->
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """Rows, with all their columns, that the rules keep."""
+    """Rows, with all their columns, that the rules keep; null and empty texts go, equal texts share their fate."""
     shared = docs.sparkSession.sparkContext.broadcast(fit(docs, labels))
     at = docs.columns.index("text")
     arrow = arrow_schema(", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields))
@@ -216,5 +243,6 @@ def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD)
 
 
 def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id and STATS of all documents, by a model fitted on their labels."""
     docs = documents(spark, sf_dir)
     return quality(docs, fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))

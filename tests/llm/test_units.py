@@ -1,6 +1,8 @@
 """Pieces of the operators against plain Python."""
 
+import math
 import random
+import zlib
 
 import numpy as np
 import pytest
@@ -8,7 +10,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
-from shroudset.llm import langid, lm_scoring, minhash, packing, quality, suffix_dedup
+from shroudset.llm import langid, lm_scoring, minhash, packing, quality, suffix_dedup, textops
 from shroudset.llm.bpe import default_vocabulary, encoder
 from shroudset.llm.fingerprint import canonical, digest, likeness
 from shroudset.llm.textops import word_hashes
@@ -186,10 +188,100 @@ def test_language_needs_letters():
     assert not langid.has_letter("12 .,-—") and langid.has_letter("1é") and langid.has_letter("日") and not langid.has_letter("")
 
 
+def plain_grams(text):
+    """Buckets of the n-grams of a text, one by one."""
+    out = []
+    codes = [ord(c) for c in f" {text.lower()} "]
+    for k in range(len(codes)):
+        h = 0
+        for n in range(1, 4):
+            if k + n <= len(codes):
+                h = (h ^ codes[k + n - 1]) * 0x9E3779B1 & 0xFFFFFFFF
+                h ^= h >> 15
+                out.append((h * 0x85EBCA77 & 0xFFFFFFFF) >> 18)
+    return out
+
+
 def test_ngrams_do_not_cross_texts():
-    one = [c for _, c in langid.gram_counts(["abc", "", "xyz"])][0]
-    alone = [[c for _, c in langid.gram_counts([t])][0][0] for t in ("abc", "", "xyz")]
-    assert (one == np.stack(alone)).all()
+    texts = ["abc", "", "xyz", "Ä b"]
+    found = {k: [] for k in range(4)}
+    for at, n, parts in langid.grams(texts):
+        assert (at, n) == (0, 4)
+        for owner, bucket in parts:
+            for o, b in zip(owner.tolist(), bucket.tolist(), strict=True):
+                found[o].append(b)
+    assert {k: sorted(v) for k, v in found.items()} == {k: sorted(plain_grams(t)) for k, t in enumerate(texts)}
+
+
+def test_language_posteriors_against_dictionaries(spark):
+    """Counts, smoothing, prior, evidence and argmax, from Python dictionaries."""
+    rng = random.Random(3)
+    rows = [(k, "".join(rng.choice("abcde " if k % 3 else "cdefg ") for _ in range(rng.randint(0, 90))), ("one" if k % 3 else "two") if k % 7 else None) for k in range(60)] + [(60, None, "one"), (61, "12 3", "two"), (62, "aé" * 40, None)]
+    got = {r["doc_id"]: r for r in langid.language_ids(spark.createDataFrame(rows, "doc_id long, text string, lang string")).collect()}
+    held = {i for i, _, _ in rows if zlib.crc32(str(i).encode()) % 4 == 2}
+    counts, docs = {"one": {}, "two": {}}, {"one": 0, "two": 0}
+    for i, t, lang in rows:
+        if i not in held and t is not None and lang is not None:
+            docs[lang] += 1
+            for g in plain_grams(t):
+                counts[lang][g] = counts[lang].get(g, 0) + 1
+    for i, t, _ in rows:
+        assert got[i]["held_out"] == (i in held)
+        if t is None or not any(c.isalpha() for c in t):
+            assert (got[i]["lang_pred"], got[i]["score"]) == ("und", 0.0)
+            continue
+        found = plain_grams(t)
+        logs = {}
+        for lang in counts:
+            total = sum(counts[lang].values()) + 0.5 * (1 << 14)
+            logs[lang] = sum(math.log((counts[lang].get(g, 0) + 0.5) / total) for g in found) * min(1.0, 40 / len(found)) + math.log(docs[lang] / sum(docs.values()))
+        best = max(sorted(logs), key=logs.get)
+        assert got[i]["lang_pred"] == best
+        assert abs(got[i]["score"] - 1 / sum(math.exp(v - logs[best]) for v in logs.values())) < 1e-3
+
+
+def test_quality_logits_against_single_features():
+    """Words, pairs of words and n-grams, counted one by one; blocks and neighbours change nothing."""
+    rng = np.random.default_rng(2)
+    weights = rng.normal(0, 1, quality.SIZE + 1)
+    texts = [b"One two one two three", b"", b" \n", b"ab", b"x", b"one two " * 30]
+    hashes, bounds = textops.word_hashes(texts)
+    whole = quality.logits(texts, hashes, bounds, weights)
+    for k, t in enumerate(texts):
+        h = [int(x) for x in textops.word_hashes([t])[0]]
+        want, words = weights[-1], [x >> 49 for x in h]
+        words += [int(textops.mix64(np.asarray([(a * 0x9E3779B97F4A7C15 + b) % 2**64], dtype=np.uint64))[0]) >> 49 for a, b in zip(h[:-1], h[1:], strict=True)]
+        grams = []
+        low = t.lower()
+        for j in range(len(low) - 3):
+            g = 0
+            for c in low[j : j + 4]:
+                g = (g * 0x01000193 & 0xFFFFFFFF) ^ (c * 0x9E3779B1 & 0xFFFFFFFF)
+            grams.append((g >> 17) + (1 << 15))
+        for kind in (words, grams):
+            want += 30 * sum(weights[x] for x in kind) / max(len(kind), 1)
+        assert abs(whole[k] - want) < 1e-9
+        index, value = quality.sparse_features(t)
+        assert abs(weights[index] @ value + weights[-1] - want) < 1e-4
+
+
+def test_quality_blocks(monkeypatch):
+    texts = [bytes(range(97, 97 + n)) * 3 for n in (0, 1, 7, 20)]
+    hashes, bounds = textops.word_hashes(texts)
+    weights = np.random.default_rng(1).normal(0, 1, quality.SIZE + 1)
+    whole = quality.logits(texts, hashes, bounds, weights)
+    monkeypatch.setattr(quality, "BLOCK_BYTES", 5)
+    assert np.allclose(quality.logits(texts, hashes, bounds, weights), whole)
+
+
+def test_words_of_long_texts_keep_their_places(monkeypatch):
+    texts = [b"  one  two\nthree ", b"", b"four five six seven eight", b"x" * 40]
+    whole = textops.word_spans(texts)
+    monkeypatch.setattr(textops, "BLOCK_BYTES", 6)
+    for a, b in zip(whole, textops.word_spans(texts), strict=True):
+        assert a.tolist() == b.tolist()
+    _, first, last, bounds = whole
+    assert [texts[2][x:y] for x, y in zip(first[bounds[2] : bounds[3]], last[bounds[2] : bounds[3]], strict=True)] == texts[2].split()
 
 
 def test_model_probabilities_are_normalised():
