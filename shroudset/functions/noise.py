@@ -13,6 +13,7 @@ import math
 import secrets
 
 import pandas as pd
+from pyspark import SparkContext
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -25,6 +26,11 @@ def fresh_seed() -> str:
     return secrets.token_hex(32)
 
 
+def sub_key(key: object, step: str) -> str:
+    """A key of its own for a step or a release; it tells nothing about the key it comes from."""
+    return hashlib.sha256(f"{key}|{step}".encode()).hexdigest()
+
+
 def label(seed: object, *parts: object) -> str:
     return "|".join(str(p) for p in (seed, *parts))
 
@@ -46,9 +52,11 @@ def uniform_column(seed: object, *parts: Column | str | int, secret: bool = Fals
     """Column of draws; strings and numbers are labels, columns are read as text."""
     columns = [p.cast("string") if isinstance(p, Column) else F.lit(str(p)) for p in parts]
     if secret:
+        shared = SparkContext.getOrCreate().broadcast(sub_key(seed, "draws"))
+
         @F.pandas_udf("double")
         def draw(labels: pd.Series) -> pd.Series:
-            return labels.map(lambda x: (int(hashlib.sha256(f"{seed}|{x}".encode()).hexdigest()[:13], 16) + 0.5) / _SCALE)
+            return labels.map(lambda x: (int(hashlib.sha256(f"{shared.value}|{x}".encode()).hexdigest()[:13], 16) + 0.5) / _SCALE)
 
         return draw(F.concat_ws("|", *columns))
     digits = F.substring(F.md5(F.concat_ws("|", F.lit(str(seed)), *columns)), 1, 13)

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from shroudset.functions.masks import bits, subsets
 from shroudset.functions.noise import laplace, uniform, uniform_column
 from shroudset.operators.budget import Ledger, size_bound
-from shroudset.operators.exact import item_supports, top_items
+from shroudset.operators.exact import item_supports
 from shroudset.operators.filtering import Estimate, combine_bases, select_topk
 from shroudset.operators.mechanisms import exp_mech_topc
 from shroudset.operators.mechanisms import laplace as laplace_rows
@@ -23,6 +23,10 @@ from shroudset.plans.pipeline import MinerConfig, MinerResult, Prepared, release
 #: Fixed-size enumeration refuses more outcomes than this.
 MAX_OUTCOMES = 2_000_000
 
+#: Sets of one level that a level-wise search extends, those of largest noisy support: a public number above any k
+#: in use. A set that is not among them is not in the k best itself, and a larger one is less frequent still.
+WIDEST = 400
+
 #: With fewer frequent items than this the clique baseline has one basis of all of them. Fixed value.
 FEW_ITEMS = 12
 
@@ -73,15 +77,21 @@ def _joined(level: list[int], known: set[int]) -> list[int]:
     return out
 
 
+def _widest(found: dict[int, float], tau: float) -> list[int]:
+    """Sets of a level that go on: by noisy supports alone, so that the choice costs no budget."""
+    return sorted((s for s, v in found.items() if v >= tau), key=lambda s: (-found[s], bits(s)))[:WIDEST]
+
+
 def _result(k: int, scored: dict[int, float], items: list[str], ledger: Ledger, **trace: object) -> MinerResult:
     return MinerResult(k, select_topk([Estimate(s, v, 0.0) for s, v in scored.items()], k), items, ledger, trace)
 
 
-def truncated_levelwise(base: Prepared, k: int, eps: float, seed: object = 0, noise: str = "laplace", max_candidates: int = 5000) -> MinerResult:
+def truncated_levelwise(base: Prepared, k: int, eps: float, seed: object = 0, noise: str = "laplace") -> MinerResult:
     """Levels of candidates with noisy supports on truncated transactions; a noisy threshold prunes them.
 
     Equal budget for every level, for the threshold and for the truncation length. A transaction of l
-    items changes at most C(l, i) supports of level i. Candidates of a level are capped by a public number.
+    items changes at most C(l, i) supports of level i. Of the sets above the threshold the WIDEST
+    with the largest noisy supports are extended, and all sets that these join to are counted.
     """
     rnd, ledger, levels = Randomness(seed, noise), Ledger(eps), size_bound(k)
     share = eps / (levels + 2)
@@ -90,17 +100,17 @@ def truncated_levelwise(base: Prepared, k: int, eps: float, seed: object = 0, no
     cut = truncate(base.tx.df, length, seed).persist()
     short = item_supports(cut, base.tx.universe)
     noisy = laplace_rows(short, "n", length, ledger.spend("level 1", share, "laplace", length), ["item"], seed, "lw", noise=noise)
-    first = [(r["item"], r["noisy"]) for r in noisy.filter(F.col("noisy") >= tau).orderBy(F.desc("noisy"), "item").limit(min(max_candidates, 400)).collect()]
+    first = [(r["item"], r["noisy"]) for r in noisy.filter(F.col("noisy") >= tau).orderBy(F.desc("noisy"), "item").limit(WIDEST).collect()]
     items = [x for x, _ in first]
     scored = {1 << r: v for r, (_, v) in enumerate(first)}
     patterns = Patterns(pattern_table(cut, items), items)
     level = list(scored)
     for i in range(2, levels + 1):
-        wanted = _joined(level, set(scored))[:max_candidates]
-        eps_i = ledger.spend(f"level {i}", share, "laplace", comb(length, i))
+        wanted = _joined(level, set(scored))
         changes = min(comb(length, i), max(1, len(wanted)))
+        eps_i = ledger.spend(f"level {i}", share, "laplace", changes)
         found = {s: n + _noise(rnd, changes / eps_i, "lw", s) for s, n in zip(wanted, patterns.supports(wanted), strict=True)}
-        level = [s for s, v in found.items() if v >= tau]
+        level = _widest(found, tau)
         scored |= {s: found[s] for s in level}
         if not level:
             break
@@ -132,13 +142,22 @@ def maximal_cliques(n: int, edges: list[int]) -> list[int]:
     return out
 
 
+def clique_parts(ranks: list[int], most: int) -> list[int]:
+    """Masks of at most `most` of the ranks, such that every two ranks are in one: any two halves of a part."""
+    if len(ranks) <= most:
+        return [sum(1 << x for x in ranks)]
+    half = max(1, most // 2)
+    blocks = [sum(1 << x for x in ranks[at : at + half]) for at in range(0, len(ranks), half)]
+    return [a | b for k, a in enumerate(blocks) for b in blocks[k + 1 :]]
+
+
 def clique_basis(base: Prepared, k: int, eps: float, seed: object = 0, noise: str = "laplace", cfg: MinerConfig | None = None) -> MinerResult:
     """Frequent items and pairs by draws, cliques of their graph as bases, every subset a candidate.
 
     Budget: a tenth for the number of items, four tenths for items and pairs in proportion to their
     numbers, half for the release. The number of pairs is r / sqrt(max(1, r / items)) with r = 1.1 k - items.
     With fewer than FEW_ITEMS items there are no pairs and one basis. Cliques of more than the largest
-    basis are cut into overlapping parts.
+    basis are cut into parts that together have every pair.
     """
     cfg = cfg or MinerConfig(noise=noise)
     rnd, ledger = Randomness(seed, noise), Ledger(eps)
@@ -162,7 +181,7 @@ def clique_basis(base: Prepared, k: int, eps: float, seed: object = 0, noise: st
         cliques: list[int] = []
         for c in maximal_cliques(len(items), pairs):
             b = bits(c)
-            cliques += [c] if len(b) <= cfg.max_basis else [sum(1 << x for x in b[at : at + cfg.max_basis]) for at in range(0, len(b) - 1, cfg.max_basis - 2)]
+            cliques += clique_parts(b, cfg.max_basis)
         small = [1 << x for x in range(len(items))] + pairs
         bases = combine_bases(cliques, small, len(items), cfg.max_basis)
         every: set[int] = set()
@@ -178,13 +197,15 @@ def clique_basis(base: Prepared, k: int, eps: float, seed: object = 0, noise: st
     return MinerResult(k, top, items, ledger, {"items": k1, "pairs": k2, "candidates": len(found.candidates), "bases": n_bases, "branch": found.branch})
 
 
-def sample_pruned(base: Prepared, k: int, eps: float, seed: object = 0, noise: str = "laplace", levels: int | None = None, max_candidates: int = 3000) -> MinerResult:
+def sample_pruned(base: Prepared, k: int, eps: float, seed: object = 0, noise: str = "laplace", levels: int | None = None) -> MinerResult:
     """Level-wise search in which a disjoint sample for each level prunes before noise is added on all data.
 
     Records fall into samples by a keyed hash, so samples compose in parallel. Sample supports are scaled
     up and noisy, the threshold is relaxed by one standard deviation of that noise; what survives is
     counted on all truncated transactions with direct noise, and dropped below the noisy threshold.
-    Budget: a tenth each for length and threshold, then half for samples and half for full counts.
+    Budget: a tenth each for length and threshold, then half for samples and half for full counts. Of the
+    sets above the threshold the WIDEST with the largest noisy supports are extended, and all sets that these
+    join to are tested.
     """
     levels = levels or size_bound(k)
     rnd, ledger = Randomness(seed, noise), Ledger(eps)
@@ -195,23 +216,18 @@ def sample_pruned(base: Prepared, k: int, eps: float, seed: object = 0, noise: s
     cut = truncate(base.tx.df, length, seed).persist()
     sample_of = F.floor(uniform_column(seed, "sp-sample", F.col("tid")) * levels).cast("int")
     universe = base.tx.universe.select("item").distinct()
-    supports = {}
-    for i in (0,):
-        part = cut.filter(sample_of == i)
-        counted = item_supports(part, universe)
-        noisy = laplace_rows(counted, "n", length, eps_s, ["item"], seed, "sp-sample-1", noise=noise)
-        relax = tau - (0 if noise == "off" else sqrt(2) * length / eps_s * levels)
-        kept = noisy.filter(F.col("noisy") * levels >= relax).orderBy(F.desc("noisy"), "item").limit(min(max_candidates, 400))
-        supports = kept.select("item")
+    noisy = laplace_rows(item_supports(cut.filter(sample_of == 0), universe), "n", length, eps_s, ["item"], seed, "sp-sample-1", noise=noise)
+    relax = tau - (0 if noise == "off" else sqrt(2) * length / eps_s * levels)
+    supports = noisy.filter(F.col("noisy") * levels >= relax).select("item")  # full counts decide which go on
     eps_1 = ledger.spend("level 1", eps_f, "laplace", length)
     full = laplace_rows(item_supports(cut, universe).join(supports, "item", "left_semi"), "n", length, eps_1, ["item"], seed, "sp-full-1", noise=noise)
-    first = [(r["item"], r["noisy"]) for r in full.filter(F.col("noisy") >= tau).orderBy(F.desc("noisy"), "item").collect()]
+    first = [(r["item"], r["noisy"]) for r in full.filter(F.col("noisy") >= tau).orderBy(F.desc("noisy"), "item").limit(WIDEST).collect()]
     items = [x for x, _ in first]
     scored = {1 << r: v for r, (_, v) in enumerate(first)}
     everything = Patterns(pattern_table(cut, items), items)
     level = list(scored)
     for i in range(2, levels + 1):
-        wanted = _joined(level, set(scored))[:max_candidates]
+        wanted = _joined(level, set(scored))
         if not wanted:
             break
         part = Patterns(pattern_table(cut.filter(sample_of == i - 1), items), items)
@@ -219,10 +235,10 @@ def sample_pruned(base: Prepared, k: int, eps: float, seed: object = 0, noise: s
         relax = tau - (0 if noise == "off" else sqrt(2) * changes / eps_s * levels)
         kept = [s for s, n in zip(wanted, part.supports(wanted), strict=True) if (n + _noise(rnd, changes / eps_s, "sp-sample", s)) * levels >= relax]
         part.release()
-        eps_i = ledger.spend(f"level {i}", eps_f, "laplace", changes)
         changes = min(comb(length, i), max(1, len(kept)))
+        eps_i = ledger.spend(f"level {i}", eps_f, "laplace", changes)
         found = {s: n + _noise(rnd, changes / eps_i, "sp-full", s) for s, n in zip(kept, everything.supports(kept), strict=True)}
-        level = [s for s, v in found.items() if v >= tau]
+        level = _widest(found, tau)
         scored |= {s: found[s] for s in level}
         if not level:
             break
@@ -230,12 +246,3 @@ def sample_pruned(base: Prepared, k: int, eps: float, seed: object = 0, noise: s
     cut.unpersist()
     return _result(k, scored, items, ledger, length=length, candidates=len(scored))
 
-
-def exact_release(base: Prepared, k: int) -> MinerResult:
-    """The true result, without any privacy."""
-    truth = base.truth(k)
-    return MinerResult(k, [Estimate(m, float(n), 0.0) for m, n in truth.sets], truth.items, Ledger(float("inf")), {})
-
-
-def first_items(base: Prepared, k: int) -> list[str]:
-    return [x for x, _ in top_items(base.supports, k)]

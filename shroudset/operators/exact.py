@@ -9,7 +9,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from shroudset.functions.masks import bits
-from shroudset.operators.budget import size_bound
 from shroudset.operators.patterns import GATHER, Patterns, pattern_table
 
 
@@ -82,49 +81,70 @@ def exact_topk(tx: DataFrame, k: int, supports: DataFrame | None = None, gather:
         patterns.release()
 
 
-@dataclass
-class BestBySize:
-    y: list[int]  # y[i - 1]: best support of an itemset of i items
-    exact: bool
-
-
-def best_by_size(patterns: Patterns, m_max: int, cap: int = 20_000, approximate: bool = False) -> BestBySize:
-    """Best support of each size, also below the threshold.
+def best_by_size(patterns: Patterns, m_max: int, floor: int = 0) -> list[int]:
+    """y[i - 1]: best support of an itemset of i items, or `floor` where none is above it. Exact.
 
-    A greedy beam gives a lower bound for each size; sets above the bound are then enumerated level by
-    level. Data so flat that more than `cap` sets pass raise an error, since a bound in place of the
-    best support has another sensitivity; approximate=True accepts it and marks the result.
+    One depth-first branch and bound serves all sizes. Sets grow by items of higher rank, the most frequent
+    first. The best support of size i below a set is at most the support that its (i - size)-th best
+    extension has, so a set is given up once that beats the best known for no size.
     """
-    beam, y, exact = [0], [], True
-    bounds: list[int] = []
-    for _ in range(m_max):
-        grown: dict[int, int] = {}
-        for s, counts in zip(beam, patterns.children(beam), strict=True):
-            for r in np.argsort(-counts, kind="stable")[:64]:
-                if not s >> int(r) & 1 and counts[r] > 0:
-                    grown[s | 1 << int(r)] = int(counts[r])
-        beam = sorted(grown, key=lambda m: (-grown[m], m))[:64]
-        bounds.append(grown[beam[0]] if beam else 0)
-    for i, bound in enumerate(bounds, 1):
-        level, best = [0], bound
-        if i > 1 and bound >= 0:
-            for depth in range(1, i + 1):
-                grown = {}
-                for s, counts in zip(level, patterns.children(level), strict=True):
-                    start = s.bit_length()
-                    for r in np.flatnonzero(counts[start:] > bound):
-                        grown[s | 1 << (start + int(r))] = int(counts[start + r])
-                level = list(grown)
-                if depth == i and grown:
-                    best = max(grown.values())
-                if len(level) > cap:
-                    if not approximate:
-                        raise ValueError(f"more than {cap} itemsets of {depth} items pass the bound {bound} for size {i}; approximate=True accepts the bound but is not private")
-                    exact, level = False, []
-                if not level:
-                    break
-        y.append(best)
-    return BestBySize(y, exact)
+    best = [floor] * m_max
+
+    def extend(s: int, counts: np.ndarray) -> list[tuple[int, int]]:
+        """(support, set) of the extensions that are worth a look, the least first."""
+        size, start = s.bit_count(), s.bit_length()
+        later = counts[start:]
+        if not len(later):
+            return []
+        falling = -np.sort(-later)
+        best[size] = max(best[size], int(falling[0]))
+        open_ = [i for i in range(size + 2, m_max + 1) if i - size <= len(falling) and falling[i - size - 1] > best[i - 1]]
+        if not open_:
+            return []
+        need = min(best[i - 1] for i in open_)
+        return sorted((int(later[r]), s | 1 << (start + int(r))) for r in np.flatnonzero(later > need))
+
+    if not m_max:
+        return best
+    stack, batch = extend(0, patterns.children([0])[0]), 1 if patterns.bits is not None else 64
+    while stack:
+        chosen: list[int] = []
+        while stack and len(chosen) < batch:
+            n, s = stack.pop()
+            if n > min(best[s.bit_count() :], default=n):
+                chosen.append(s)
+        grown = [extend(s, counts) for s, counts in zip(chosen, patterns.children(chosen), strict=True)] if chosen else []
+        for entries in reversed(grown):
+            stack += entries
+    return best
+
+
+#: Items above which pairs are counted first, so that only items of a frequent pair get a bit.
+WIDE = 1024
+
+
+def best_supports(tx: DataFrame, supports: DataFrame, m_max: int, floor: int = 0, gather: int = GATHER) -> list[int]:
+    """`best_by_size` of (tid, items) over every item, given the item supports.
+
+    An itemset above the floor has only items, and pairs, above it. Where very many items are, pairs are
+    counted by an aggregate first; transactions have a bounded length here. Both ways are exact.
+    """
+    top = supports.agg(F.max("n")).first()[0] or 0
+    y = [max(floor, int(top))] + [floor] * (m_max - 1)
+    likely = supports.filter(F.col("n") > floor)
+    if m_max < 2 or not m_max or top <= floor:
+        return y[:m_max]
+    if likely.limit(WIDE + 1).count() > WIDE:
+        rows = tx.select("tid", F.explode("items").alias("item")).join(likely.select("item"), "item", "left_semi").groupBy("tid").agg(F.array_sort(F.collect_set("item")).alias("items"))
+        pair = F.expr("explode(flatten(transform(items, x -> transform(filter(items, z -> z > x), z -> named_struct('a', x, 'b', z)))))")
+        pairs = rows.select(pair.alias("p")).groupBy("p.a", "p.b").agg(F.count("*").alias("n")).filter(F.col("n") > floor)
+        likely = likely.join(pairs.select(F.col("a").alias("item")).union(pairs.select(F.col("b").alias("item"))).distinct(), "item", "left_semi")
+    items = [r["item"] for r in likely.orderBy(F.desc("n"), F.asc("item")).collect()]
+    patterns = Patterns(pattern_table(tx, items), items, gather)
+    try:
+        return y[:1] + best_by_size(patterns, m_max, floor)[1:]
+    finally:
+        patterns.release()
 
 
 def workload_profile(tx: DataFrame) -> DataFrame:
@@ -133,6 +153,3 @@ def workload_profile(tx: DataFrame) -> DataFrame:
     lengths = sizes.agg(F.count("*").alias("transactions"), F.max("n").cast("long").alias("longest"), F.avg("n").alias("mean_length"), F.percentile("n", 0.85).alias("p85"))
     return lengths.join(tx.select(F.explode("items").alias("item")).agg(F.count_distinct("item").alias("items")), F.lit(True))
 
-
-def canonical_bound(k: int) -> int:
-    return size_bound(k)

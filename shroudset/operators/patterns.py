@@ -9,8 +9,11 @@ from pyspark.sql import functions as F
 
 from shroudset.functions.masks import WORD, bits, contains, encode, has_bit, n_words, words
 
-#: Distinct patterns up to which they are gathered once (documented bound); above, supports are Spark jobs.
-GATHER = 2_000_000
+#: Distinct patterns up to which they are gathered once, and bits of all of them (documented bounds); above, supports are Spark jobs.
+GATHER, GATHER_BITS = 2_000_000, 300_000_000
+
+#: Patterns that are summed up at a time.
+ROWS = 1 << 14
 
 
 def pattern_table(tx: DataFrame, ranked: list[str]) -> DataFrame:
@@ -30,7 +33,7 @@ class Patterns:
         self.size = self.df.count()
         self.jobs = 1
         self.bits: np.ndarray | None = None
-        if self.size <= gather:
+        if self.size <= gather and self.size * self.n <= GATHER_BITS:
             table = self.df.toArrow()
             flat = np.asarray(table.column("mask").combine_chunks().flatten(), dtype=np.int64).reshape(-1, n_words(self.n)) if self.size else np.zeros((0, n_words(self.n)), dtype=np.int64)
             self.bits = np.zeros((len(flat), self.n), dtype=bool)
@@ -38,6 +41,14 @@ class Patterns:
                 self.bits[:, r] = (flat[:, r // WORD] >> (r % WORD)) & 1
             self.cnt = np.asarray(table.column("cnt"), dtype=np.float64)
 
+    def _sums(self, rows: np.ndarray) -> np.ndarray:
+        """Supports of all items over some patterns, block by block, for a product needs them as numbers."""
+        out = np.zeros(self.n)
+        for x in range(0, len(rows), ROWS):
+            some = rows[x : x + ROWS]
+            out += self.cnt[some] @ self.bits[some]
+        return np.rint(out).astype(np.int64)
+
     def release(self) -> None:
         self.df.unpersist()
 
@@ -46,9 +57,10 @@ class Patterns:
         if self.bits is not None:
             out = []
             for s in sets:
-                at = bits(s)
-                rows = self.bits[:, at].all(axis=1) if at else np.ones(len(self.bits), dtype=bool)
-                out.append(np.rint(self.cnt[rows] @ self.bits[rows]).astype(np.int64) if self.n else np.zeros(0, np.int64))
+                rows = np.arange(len(self.bits))
+                for r in bits(s):
+                    rows = rows[self.bits[rows, r]]
+                out.append(self._sums(rows))
             return out
         out = []
         for at in range(0, len(sets), 64):  # one job for a batch of the frontier
@@ -64,11 +76,16 @@ class Patterns:
     def supports(self, sets: list[int]) -> np.ndarray:
         if not sets:
             return np.zeros(0, dtype=np.int64)
-        if self.bits is not None:
-            out = [int(round(self.cnt[self.bits[:, bits(s)].all(axis=1)].sum())) for s in sets]
-            return np.asarray(out, dtype=np.int64)
-        heads = [(s, s.bit_length() - 1) for s in sets]
-        return np.asarray([c[r] for c, (s, r) in zip(self.children([s & ~(1 << r) for s, r in heads]), heads, strict=True)])
+        heads = [(s & ~(1 << (s.bit_length() - 1)), s.bit_length() - 1) for s in sets]
+        out, by_head = np.zeros(len(sets), dtype=np.int64), {}
+        for k, (h, _) in enumerate(heads):
+            by_head.setdefault(h, []).append(k)
+        names = list(by_head)
+        for at in range(0, len(names), 256):  # sets that differ in their last item share a row of sums
+            for h, sums in zip(names[at : at + 256], self.children(names[at : at + 256]), strict=True):
+                for k in by_head[h]:
+                    out[k] = sums[heads[k][1]]
+        return out
 
     def names(self, mask: int) -> list[str]:
         return [self.items[r] for r in bits(mask)]

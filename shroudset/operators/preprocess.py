@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+import hashlib
 from dataclasses import dataclass
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from shroudset.functions.noise import uniform_column
+from shroudset.functions.noise import sub_key, uniform_column
 from shroudset.operators.budget import KEEP_WHOLE
 from shroudset.operators.mechanisms import exp_mech, exp_mech_classes, exp_mech_topc, laplace, prefix_total
 
@@ -45,8 +47,23 @@ def choose_length(tx: DataFrame, eps: float, cap: int, rnd: Randomness, quantile
     return reached.agg(F.coalesce(F.min("len"), F.lit(cap)).cast("long").alias("l"))
 
 
-def truncate(tx: DataFrame, length: int, seed: object) -> DataFrame:
-    """Longer transactions keep `length` items of least keyed hash, others are untouched. Narrow."""
+def truncate(tx: DataFrame, length: int, seed: object, secret: bool = False) -> DataFrame:
+    """Longer transactions keep `length` items of least keyed hash, others are untouched. Narrow.
+
+    secret: the key reaches the workers in a broadcast and is in no plan.
+    """
+    if secret:
+        shared = tx.sparkSession.sparkContext.broadcast(sub_key(seed, "truncate"))
+
+        @F.pandas_udf("array<string>")
+        def shortened(tids: pd.Series, items: pd.Series) -> pd.Series:
+            def kept(tid: str, all_: list[str]) -> list[str]:
+                return sorted(sorted(all_, key=lambda x: (hashlib.sha256(f"{shared.value}|{tid}|{x}".encode()).digest(), x))[:length])
+
+            return pd.Series([kept(t, list(x)) for t, x in zip(tids, items, strict=True)], dtype=object)
+
+        return tx.select("tid", F.when(F.size("items") > length, shortened("tid", "items")).otherwise(F.col("items")).alias("items"))
+
     def key(x: Column) -> Column:
         return F.md5(F.concat_ws("|", F.lit(str(seed)), F.lit("truncate"), F.col("tid"), x))
 

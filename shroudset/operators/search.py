@@ -65,7 +65,7 @@ def maximal_search(patterns: Patterns, m: int, select: object, use_known: bool =
             if pick is None:
                 found.asked += 1
                 nearby = [s | 1 << r for r in ranks[:8]]
-                pick = select.select(ranks, supports.of(s, nearby)[ranks])
+                pick = select.select(ranks, supports.of(s, nearby)[ranks], s)
         if pick is None:
             add_base(s)
             stack.pop()

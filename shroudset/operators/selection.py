@@ -62,7 +62,7 @@ class SequenceMechanism:
     def left(self) -> float:
         return (self.limit - self.account.paid) * self.share
 
-    def select(self, ranks: list[int], supports: np.ndarray) -> int | None:
+    def select(self, ranks: list[int], supports: np.ndarray, s: int = 0) -> int | None:
         if self.draws.noise == "off":
             good = [(-int(n), r) for r, n in zip(ranks, supports, strict=True) if n >= self.tau and n > 0]
             if good:
@@ -86,13 +86,14 @@ class SequenceMechanism:
 
 @dataclass
 class NoisyBranches:
-    """Each branch is tested by itself: noisy support against a noisy threshold, one share for every test."""
+    """Each branch is tested by itself, once: noisy support against a noisy threshold, one share for every test."""
 
     tau: float
     eps: float
     tests: int
     draws: Draws
     account: Account = field(default_factory=Account)
+    failed: dict[int, set[int]] = field(default_factory=dict)  # by the set that was to be extended
 
     def __post_init__(self) -> None:
         self.share = self.eps / (self.tests + 1)
@@ -102,14 +103,18 @@ class NoisyBranches:
     def left(self) -> float:
         return (self.tests - self.account.paid) * self.share
 
-    def select(self, ranks: list[int], supports: np.ndarray) -> int | None:
+    def select(self, ranks: list[int], supports: np.ndarray, s: int = 0) -> int | None:
+        failed = self.failed.setdefault(s, set())
         for r, n in zip(ranks, supports, strict=True):
+            if r in failed:
+                continue
             if self.account.paid >= self.tests:
                 return None
             self.account.paid += 1
             self.account.spent += self.share
             if n + self.draws.laplace(1 / self.share, "branch", self.account.paid, r) >= self.threshold:
                 return r
+            failed.add(r)
         return None
 
 
@@ -131,7 +136,7 @@ class BestThenTest:
     def left(self) -> float:
         return (self.tests - self.account.paid) * 2 * self.share
 
-    def select(self, ranks: list[int], supports: np.ndarray) -> int | None:
+    def select(self, ranks: list[int], supports: np.ndarray, s: int = 0) -> int | None:
         if self.account.paid >= self.tests:
             return None
         self.account.paid += 1
@@ -157,7 +162,7 @@ class PayingDummy:
     def left(self) -> float:
         return (self.tests - self.account.paid) * self.share
 
-    def select(self, ranks: list[int], supports: np.ndarray) -> int | None:
+    def select(self, ranks: list[int], supports: np.ndarray, s: int = 0) -> int | None:
         if self.account.paid >= self.tests:
             return None
         call = self.account.paid

@@ -17,30 +17,30 @@ BUDGETS, SIZES = (0.05, 0.1, 0.2, 0.4, 0.8, 1.0), (50, 100, 150)
 
 Method = Callable[[Prepared, int, float, object], MinerResult]
 
-FLAT = MinerConfig(approximate_y=True)
+AS_DESCRIBED = MinerConfig()
 
 #: The miner as described, a variant whose threshold and counts fit the truncated transactions, and baselines.
 METHODS: dict[str, Method] = {
-    "miner": lambda b, k, e, s: mine_topk(b, k, e, s, FLAT),
-    "miner_adjusted": lambda b, k, e, s: mine_topk(b, k, e, s, MinerConfig(approximate_y=True, threshold_on="truncated", count_on="original")),
+    "miner": lambda b, k, e, s: mine_topk(b, k, e, s, AS_DESCRIBED),
+    "miner_adjusted": lambda b, k, e, s: mine_topk(b, k, e, s, MinerConfig(threshold_on="truncated", count_on="original")),
     "clique_basis": lambda b, k, e, s: baselines.clique_basis(b, k, e, s),
     "sample_pruned": lambda b, k, e, s: baselines.sample_pruned(b, k, e, s),
     "truncated_levelwise": lambda b, k, e, s: baselines.truncated_levelwise(b, k, e, s),
 }
 
 ABLATIONS: dict[str, MinerConfig] = {
-    "as described": FLAT,
-    "branches": MinerConfig(approximate_y=True, selector="branches"),
-    "best_then_test": MinerConfig(approximate_y=True, selector="best_then_test"),
-    "paying_dummy": MinerConfig(approximate_y=True, selector="paying_dummy"),
-    "no known subsets": MinerConfig(approximate_y=True, use_known=False),
-    "no merging": MinerConfig(approximate_y=True, merge=False),
-    "no carry-over": MinerConfig(approximate_y=True, carry_over=False),
-    "items by laplace": MinerConfig(approximate_y=True, items_by="lm"),
-    "items by draws": MinerConfig(approximate_y=True, items_by="em"),
-    "unbounded count": MinerConfig(approximate_y=True, bounded_count=False),
-    "threshold on truncated": MinerConfig(approximate_y=True, threshold_on="truncated"),
-    "counts on original": MinerConfig(approximate_y=True, count_on="original"),
+    "as described": AS_DESCRIBED,
+    "branches": MinerConfig(selector="branches"),
+    "best_then_test": MinerConfig(selector="best_then_test"),
+    "paying_dummy": MinerConfig(selector="paying_dummy"),
+    "no known subsets": MinerConfig(use_known=False),
+    "no merging": MinerConfig(merge=False),
+    "no carry-over": MinerConfig(carry_over=False),
+    "items by laplace": MinerConfig(items_by="lm"),
+    "items by draws": MinerConfig(items_by="em"),
+    "unbounded count": MinerConfig(bounded_count=False),
+    "threshold on truncated": MinerConfig(threshold_on="truncated"),
+    "counts on original": MinerConfig(count_on="original"),
 }
 
 

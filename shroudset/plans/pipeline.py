@@ -6,9 +6,9 @@ from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession
 
-from shroudset.functions.noise import fresh_seed
+from shroudset.functions.noise import fresh_seed, sub_key
 from shroudset.operators.budget import Ledger, estimate_extensions, size_bound, split_budget
-from shroudset.operators.exact import Truth, best_by_size, exact_topk, item_supports, top_items
+from shroudset.operators.exact import Truth, best_supports, exact_topk, item_supports
 from shroudset.operators.filtering import MAX_BASIS, Estimate, basis_bins, combine_bases, estimates, noisy_bins, select_topk
 from shroudset.operators.patterns import GATHER, Patterns, pattern_table
 from shroudset.operators.preprocess import Randomness, choose_count, choose_length, choose_size, frequent_items, truncate
@@ -32,7 +32,8 @@ class MinerConfig:
     threshold_on: str = "original"  # or truncated
     count_on: str = "truncated"  # or original: bins keep sensitivity 1 without truncation
     disjoint_case: bool = False
-    approximate_y: bool = False
+    size_floor: float = 0.5  # supports below this share of the threshold count as that share in the choice of the size; 0: exact
+    key: str | None = None  # stored secret of the caller: with it, a private release of the same seed is the same again
     gather: int = GATHER
 
 
@@ -102,30 +103,30 @@ def release(df: DataFrame, patterns: Patterns, found: Found, k: int, eps: float,
 def mine_topk(data: Transactions | Prepared, k: int, eps: float, seed: object = 0, cfg: MinerConfig | None = None) -> MinerResult:
     """Releases k frequent itemsets with noisy supports under eps-differential privacy of a transaction.
 
-    Full passes over the data: item counts, patterns of the k most frequent items, lengths, then the same
-    two on truncated transactions. What is gathered is bounded by k, the length cap and the pattern limit.
+    Full passes over the data: item counts, patterns of the k most frequent items, lengths, then on truncated
+    transactions item counts, patterns of items above size_floor and of the frequent items. What is gathered is bounded by k, the length cap and the pattern limit.
     With noise="off" it is the limit of large budgets.
     """
     cfg = cfg or MinerConfig()
     base = data if isinstance(data, Prepared) else prepare(data)
     tx, spark = base.tx, base.tx.df.sparkSession
-    seed = fresh_seed() if cfg.private else seed
+    if cfg.private:
+        seed = sub_key(cfg.key, str(seed)) if cfg.key else fresh_seed()
     rnd = Randomness(seed, cfg.noise, cfg.private)
     shares, ledger, trace = split_budget(eps), Ledger(eps), {}
     tau = float(base.truth(k).tau)
 
     length = int(choose_length(tx.df, ledger.spend("length", shares["length"], "geometric"), cfg.length_cap, rnd).first()["l"])
-    cut = truncate(tx.df, length, seed).persist()
+    cut = truncate(tx.df, length, seed, cfg.private).persist()
     short = item_supports(cut, tx.universe).persist()
     if cfg.threshold_on == "truncated":
         tau = float(exact_topk(cut, k, short).tau)
 
     m_max = size_bound(k)
-    head = [x for x, _ in top_items(short, max(k, 1))]
-    over_head = Patterns(pattern_table(cut, head), head, cfg.gather)
-    y = best_by_size(over_head, m_max, approximate=cfg.approximate_y)
-    over_head.release()
-    sizes = spark.createDataFrame([(i, float(v)) for i, v in enumerate(y.y, 1)], "i int, y double")
+    # The larger of a best support and a share of the threshold moves as they do, by one at most and the same way.
+    floor = cfg.size_floor * tau
+    y = best_supports(cut, short, m_max, int(floor), cfg.gather)
+    sizes = spark.createDataFrame([(i, max(float(v), floor)) for i, v in enumerate(y, 1)], "i int, y double")
     m = int(choose_size(sizes, tau, ledger.spend("size", shares["size"], "exponential"), rnd).first()["i"])
     lam = int(choose_count(short, tau, ledger.spend("count", shares["count"], "exponential"), rnd, k if cfg.bounded_count else None).first()["lam"])
     items, how = frequent_items(short, length, lam, ledger.spend("items", shares["items"], "laplace or exponential"), rnd, cfg.items_by)
@@ -137,7 +138,7 @@ def mine_topk(data: Transactions | Prepared, k: int, eps: float, seed: object =
     top, n_bases, _ = release(tx.df if cfg.count_on == "original" else None, patterns, found, k, eps3, rnd, cfg)
     trace |= {
         "length": length, "m": m, "lam": lam, "items_by": how, "branch": found.branch, "planned": planned, "candidates": len(found.candidates), "bases": len(found.bases), "merged": n_bases,
-        "asked": found.asked, "patterns": patterns.size, "exact_y": y.exact,
+        "asked": found.asked, "patterns": patterns.size,
     }
     for frame in (cut, short):
         frame.unpersist()

@@ -55,9 +55,6 @@ def _with(name: str, public: bool = True) -> str:
 # Builders
 
 for _name in BUILDERS:
-    if _name == "page_text":
-        continue
-
     def _tx(spark: SparkSession, d: str, w: str = _name) -> DataFrame:
         tx = workload(spark, d, w, public=False).df
         return tx.select("tid", _long(F.size("items")).alias("n_items"), F.md5(F.array_join("items", "|")).alias("items_md5"))
@@ -65,11 +62,6 @@ for _name in BUILDERS:
     query(f"SELECT tid, count(*) AS n_items, md5(string_agg(item, '|' ORDER BY item)) AS items_md5 FROM ({SQL[_name]}) GROUP BY tid", f"tx_{_name}")(_tx)
 
 
-@query()
-def tx_page_text(spark: SparkSession, d: str) -> DataFrame:
-    return workload(spark, d, "page_text", public=False).df.select("tid", _long(F.size("items")).alias("n_items"))
-
-
 @query(f"SELECT tid, count(*) AS n_items, md5(string_agg(item, '|' ORDER BY item)) AS items_md5 FROM ({sql_transactions('doc_words')}) GROUP BY tid")
 def tx_doc_words_public(spark: SparkSession, d: str) -> DataFrame:
     tx = workload(spark, d, "doc_words").df
@@ -153,12 +145,26 @@ def frequent_item_union(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame([(x,) for x in sorted(set().union(*t.named()))], "item string")
 
 
-@query(_with(BRANDS) + ", s AS (SELECT t.tid, i.r FROM t JOIN i USING (item)) SELECT 1::BIGINT AS size, max(n) AS best FROM i UNION ALL SELECT 2, max(n) FROM (SELECT count(*) AS n FROM s AS a JOIN s AS b ON a.tid = b.tid AND a.r < b.r GROUP BY a.r, b.r) UNION ALL SELECT 3, max(n) FROM (SELECT count(*) AS n FROM s AS a JOIN s AS b ON a.tid = b.tid AND a.r < b.r JOIN s AS c ON a.tid = c.tid AND b.r < c.r GROUP BY a.r, b.r, c.r)")
-def best_by_size(spark: SparkSession, d: str) -> DataFrame:
-    tx = workload(spark, d, BRANDS)
-    patterns = _patterns(tx, 25)
-    y = exact.best_by_size(patterns, 3)
-    return spark.createDataFrame([(i, int(n)) for i, n in enumerate(y.y, 1)], "size long, best long")
+def _best_by_size_sql(w: str, m_max: int) -> str:
+    """Counts of all itemsets of each size by self joins, the largest of each."""
+    sizes = ["SELECT 1::BIGINT AS size, max(n) AS best FROM i"]
+    for m in range(2, m_max + 1):
+        joins = " ".join(f"JOIN s AS s{k} ON s{k - 1}.tid = s{k}.tid AND s{k - 1}.r < s{k}.r" for k in range(1, m))
+        sizes.append(f"SELECT {m}, max(n) FROM (SELECT count(*) AS n FROM s AS s0 {joins} GROUP BY {', '.join(f's{k}.r' for k in range(m))})")
+    return _with(w) + ", s AS (SELECT t.tid, i.r FROM t JOIN i USING (item)) " + " UNION ALL ".join(sizes)
+
+
+def _best_by_size(w: str, m_max: int) -> None:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        tx = workload(spark, d, w).df
+        y = exact.best_supports(tx, exact.item_supports(tx), m_max)
+        return spark.createDataFrame([(i, int(n)) for i, n in enumerate(y, 1)], "size long, best long")
+
+    query(_best_by_size_sql(w, m_max), "best_by_size" if w == BRANDS else f"best_by_size_{w}")(run)
+
+
+for _w, _m in ((BRANDS, 5), ("order_attrs", 5), ("doc_words", 2)):
+    _best_by_size(_w, _m)
 
 
 def _patterns(tx: Transactions, n: int) -> Patterns:
@@ -580,6 +586,34 @@ def experiment_accuracy(spark: SparkSession, d: str) -> DataFrame:
     return experiments.accuracy(spark, d, ["order_brands"], [50], [0.4], [1])
 
 
+def _three() -> dict[str, experiments.Method]:
+    return {m: experiments.METHODS[m] for m in ("miner", "clique_basis", "sample_pruned")}
+
+
+@query()
+def experiment_sizes(spark: SparkSession, d: str) -> DataFrame:
+    """F-score and errors of the three compared methods as k grows, short baskets."""
+    return experiments.accuracy(spark, d, ["order_brands"], list(experiments.SIZES), [0.4], [1], _three())
+
+
+@query()
+def experiment_budgets(spark: SparkSession, d: str) -> DataFrame:
+    """The same as the budget grows, long texts with few frequent items."""
+    return experiments.accuracy(spark, d, ["doc_words"], [50], [0.1, 0.4, 1.0], [1], _three())
+
+
+@query()
+def experiment_ablation(spark: SparkSession, d: str) -> DataFrame:
+    """The miner without one of its parts at a time."""
+    return experiments.ablation(spark, d, "doc_words", 50, [4.0], [1])
+
+
+@query()
+def experiment_convergence(spark: SparkSession, d: str) -> DataFrame:
+    """The miner at budgets at which the exact result is expected."""
+    return experiments.convergence(spark, d, "order_brands", [50], [1])
+
+
 # Measures and surroundings
 
 _MEASURES = "VALUES ('a', 95.0::DOUBLE, 100::BIGINT), ('b', 92.0, 90), ('a|b', 70.0, 60), ('c', 30.0, 20)"

@@ -56,7 +56,8 @@ def from_rows(df: DataFrame, tid: str, item: str, universe: DataFrame | None = N
 
 
 def from_delimited(spark: SparkSession, path: str, sep: str = " ", universe: DataFrame | None = None) -> Transactions:
-    """Text lines of item names; the line's hash, file and place name the transaction."""
+    """Text lines of item names. Lines are named by their place in the read, so with few or many splits the
+    names, and the items that truncation keeps, may differ; each line stays a transaction of its own."""
     lines = spark.read.text(path).select(F.monotonically_increasing_id().cast("string").alias("tid"), F.split("value", f"[{sep}]+").alias("items"))
     return from_arrays(lines.withColumn("items", F.filter("items", lambda x: x != "")), universe)
 

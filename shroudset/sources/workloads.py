@@ -106,6 +106,10 @@ ATTRIBUTE_DOMAINS: dict[str, tuple[str, ...] | range] = {
 }
 
 
+#: Declared types of events. Fixed values.
+EVENT_TYPES = ("click", "error", "purchase", "signup", "view")
+
+
 def universe(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """Public items of a workload, from tables or domains that hold no transaction."""
     if name in ("doc_words", "conv_words", "page_text"):
@@ -121,8 +125,7 @@ def universe(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     if name == "emb_signs":
         return spark.range(64).select(F.explode(F.array(*[F.concat(F.col("id").cast("string"), F.lit(s)) for s in "+-"])).alias("item"))
     if name == "user_event_hours":
-        kinds = read_table(spark, sf_dir, "events").select("event_type").distinct()
-        return kinds.select(F.explode(F.transform(F.sequence(F.lit(0), F.lit(23)), lambda h: F.concat_ws(":", F.col("event_type"), h.cast("string")))).alias("item"))
+        return spark.createDataFrame([(f"{kind}:{hour}",) for kind in EVENT_TYPES for hour in range(24)], "item string")
     if name == "order_attrs":
         declared = spark.createDataFrame([(f"{k}={v}",) for k, values in ATTRIBUTE_DOMAINS.items() for v in values], "item string")
         named = read_table(spark, sf_dir, "nation").select(F.concat(F.lit("nation="), "n_name").alias("item")).union(read_table(spark, sf_dir, "region").select(F.concat(F.lit("region="), "r_name").alias("item")))

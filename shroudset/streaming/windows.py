@@ -38,9 +38,13 @@ def window_budget(eps: float, size_s: float, slide_s: float | None = None) -> fl
 def release_windows(closed: DataFrame, universe: DataFrame, k: int, eps: float, seed: object, sink: Callable[[DataFrame, object], None], cfg: MinerConfig | None = None) -> DataStreamWriter:
     """Writes a release for every finished window: append mode gives each window exactly once.
 
-    The seed is that of stream and window, so a repeated batch repeats its release and spends nothing more.
+    The seed is that of stream and window, so a repeated batch repeats its release and spends nothing more. A
+    private release needs `cfg.key`, a secret that the caller stores: a fresh one would give a repeated batch
+    other noise, which would be spent again.
     The unit of privacy is a user in a window; over the windows of one user budgets add up.
     """
+    if cfg is not None and cfg.private and not cfg.key:
+        raise ValueError("private releases of a stream need MinerConfig.key")
     done: set[object] = set()
 
     def one_batch(batch: DataFrame, _: int) -> None:

@@ -6,6 +6,7 @@ import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 
 from shroudset.functions.masks import bits, from_words, n_words, subsets, words
 from shroudset.functions.noise import gumbel, laplace, uniform
@@ -50,7 +51,7 @@ def test_toy_statistics(spark):
     truth = exact.exact_topk(tx.df, 9)
     assert (truth.tau, truth.union_size, truth.longest) == (5, 4, 3)
     p = Patterns(pattern_table(tx.df, ["1", "2", "3", "4"]), ["1", "2", "3", "4"])
-    assert exact.best_by_size(p, 3).y == [12, 7, 5]
+    assert exact.best_by_size(p, 3) == [12, 7, 5]
     assert [r["n"] for r in preprocess.length_histogram(tx.df, 3).orderBy("len").collect()] == [2, 8, 6]
     assert preprocess.choose_length(tx.df, 1.0, 3, Randomness(0, "off")).first()["l"] == 3
 
@@ -308,13 +309,98 @@ def test_results_do_not_depend_on_partitions(spark, small):
     assert out[0] == out[1] == out[2]
 
 
-def test_flat_data_is_refused(spark):
+class Gathered(Patterns):
+    """Patterns of plain sets, without Spark."""
+
+    def __init__(self, rows, items):
+        self.items, self.n = list(items), len(items)
+        self.bits = np.asarray([[x in t for x in items] for t in rows], dtype=bool).reshape(len(rows), len(items))
+        self.cnt = np.ones(len(rows))
+        self.size, self.jobs = len(rows), 0
+
+
+def best_of(rows, m_max, floor=0):
+    counts = {}
+    for t in rows:
+        for x in t:
+            counts[x] = counts.get(x, 0) + 1
+    return exact.best_by_size(Gathered(rows, sorted(counts, key=lambda x: (-counts[x], x))), m_max, floor)
+
+
+def brute_best(rows, m_max):
+    items = sorted(set().union(*rows)) if rows else []
+    return [max((sum(set(c) <= t for t in rows) for c in combinations(items, i)), default=0) for i in range(1, m_max + 1)]
+
+
+def test_best_by_size_is_exact_and_moves_by_one():
+    """Over random data and random one-record changes, also of flat data and below the threshold."""
     rng = random.Random(0)
-    sets = [[str(x) for x in range(40) if rng.random() < 0.5] for _ in range(60)]
-    p = over(spark, sets, [str(x) for x in range(40)])
-    with pytest.raises(ValueError, match="not private"):
-        exact.best_by_size(p, 5, cap=50)
-    assert not exact.best_by_size(p, 5, cap=50, approximate=True).exact
+    for trial in range(40):
+        items = [chr(97 + x) for x in range(rng.randint(1, 9))]
+        rows = [frozenset(x for x in items if rng.random() < (0.5 if trial % 2 else 0.2)) for _ in range(rng.randint(0, 25))]
+        y = best_of(rows, 5)
+        assert y == brute_best(rows, 5)
+        more = [*rows, frozenset(x for x in items if rng.random() < 0.6)]
+        z = best_of(more, 5)
+        assert all(0 <= b - a <= 1 for a, b in zip(y, z, strict=True))
+        assert best_of(rows, 5, 3) == [max(3, v) for v in y]
+    one = [frozenset(x) for x in ["a"] * 10 + ["b"] * 10 + ["c"] * 10 + ["de"] * 10]
+    assert best_of(one, 2) == [10, 10] and best_of([*one, frozenset("de")], 2) == [11, 11]
+
+
+def test_flat_data_needs_no_bound():
+    rng = random.Random(0)
+    rows = [frozenset(str(x) for x in range(18) if rng.random() < 0.5) for _ in range(60)]
+    assert best_of(rows, 4) == brute_best(rows, 4)
+
+
+def test_best_supports_of_wide_data(spark, monkeypatch):
+    rng = random.Random(4)
+    sets = [[str(x) for x in range(30) if rng.random() < 0.2] for _ in range(60)]
+    df = frame(spark, [s for s in sets if s])
+    want = brute_best([frozenset(s) for s in sets], 4)
+    assert exact.best_supports(df, exact.item_supports(df), 4) == want
+    assert exact.best_supports(df, exact.item_supports(df), 4, gather=0) == want
+    monkeypatch.setattr(exact, "WIDE", 5)
+    assert exact.best_supports(df, exact.item_supports(df), 4) == want
+
+
+def test_no_plan_has_the_secret(spark, small):
+    """The key of a private release is in no plan, and each step draws with a key of its own."""
+    from shroudset.functions.noise import sub_key, uniform_column
+    from shroudset.operators.mechanisms import laplace as laplace_rows
+
+    key = "0123456789abcdef" * 4
+    tx = workload(spark, small, "doc_words")
+    rnd = Randomness(key, "laplace", True)
+    supports = exact.item_supports(tx.df, tx.universe)
+    frames = [
+        preprocess.truncate(tx.df, 5, key, True), preprocess.choose_length(tx.df, 1.0, 64, rnd), preprocess.choose_count(supports, 20, 1.0, rnd, 20), preprocess.items_by_laplace(supports, 5, 5, 1.0, rnd),
+        preprocess.items_by_draws(supports, 5, 1.0, rnd), laplace_rows(supports, "n", 1, 1.0, ["item"], key, secret=True), supports.select(uniform_column(key, "x", F.col("item"), secret=True)),
+    ]
+    for df in frames:
+        text = df._jdf.queryExecution().toString()
+        assert not any(k in text for k in (key, sub_key(key, "truncate"), sub_key(key, "draws")))
+    cut = preprocess.truncate(tx.df, 5, key, True)
+    assert cut.filter(F.size("items") > 5).count() == 0 and cut.count() == tx.df.count()
+    same = [mine_topk(tx, 5, 2.0, "window", MinerConfig(private=True, key=key)).named() for _ in range(2)]
+    assert same[0] == same[1]
+
+
+def test_branches_are_tested_once():
+    chosen = selector("branches", 10, 1.0, 1.0, 20, 4, Draws(1, "off"))
+    supports = np.asarray([1.0, 50.0, 60.0])
+    assert chosen.select([0, 1, 2], supports, 5) == 1
+    assert chosen.select([0, 2], supports[[0, 2]], 5) == 2
+    assert chosen.account.paid == 3
+    assert chosen.select([0], supports[:1], 6) is None and chosen.account.paid == 4
+
+
+def test_long_cliques_keep_every_pair():
+    parts = baselines.clique_parts(list(range(3, 32)), 12)
+    assert all(p.bit_count() <= 12 for p in parts)
+    assert all(any(p >> a & p >> b & 1 for p in parts) for a, b in combinations(range(3, 32), 2))
+    assert baselines.clique_parts([1, 4], 12) == [0b10010]
 
 
 def test_sources_and_sinks(spark, small, tmp_path):
