@@ -75,6 +75,37 @@ def test_lm_rare_words_come_from_the_join(docs, monkeypatch):
     assert full.keys() == few.keys() and all(full[k] == pytest.approx(few[k]) for k in full)
 
 
+def test_lm_scores_are_those_of_a_plain_softmax(docs, monkeypatch):
+    monkeypatch.setattr(lm_scoring, "OWN_MOST", 30)
+    training = docs.select("doc_id", "text")
+    counts = lm_scoring.count_words(training).cache()
+    vocab = lm_scoring.vocabulary(counts)
+    p = lm_scoring.train(training, vocab)
+    assert np.abs(p.near).max() > 0 and np.abs(p.own).max() > 0
+    got = sorted((r["doc_id"] or -1, r["n_tokens"], round(r["score"], 1)) for r in lm_scoring.score(docs, counts, vocab, p).collect())
+    c = {bytes(r["word"]): r["c"] for r in counts.collect()}
+    mass = dict.fromkeys(range(vocab.own + lm_scoring.ENDINGS), 0.0) | {vocab.own + e: 0.1 for e in range(lm_scoring.ENDINGS)}
+    for w, n in c.items():
+        mass[vocab.row(w)] += n + 0.1
+    target = (p.own + p.ending[vocab.ends]).astype(float)
+    want = []
+    for i, t in texts_of(docs):
+        words, total = [b"", b"", *t.encode().lower().split(), b""], 0.0
+        for far, near, w in zip(words, words[1:], words[2:], strict=False):
+            logits = target @ (p.near[vocab.contexts[vocab.row(near)]] + p.far[vocab.contexts[vocab.row(far)]]) + p.bias
+            total += logits[vocab.row(w)] - np.log(np.exp(logits).sum()) + math.log((c.get(w, 0) + 0.1) / mass[vocab.row(w)])
+        want.append((i or -1, len(words) - 2, total / math.log(10)))
+    want.sort()
+    assert [g[:2] for g in got] == [w[:2] for w in want]
+    assert np.allclose([g[2] for g in got], [w[2] for w in want], rtol=1e-4, atol=0.06)
+
+
+def test_lm_scores_do_not_depend_on_the_layout(docs, monkeypatch):
+    monkeypatch.setattr(lm_scoring, "SHARD_TOKENS", 2000)  # several replicas
+    one, many = ({(r["doc_id"], r["n_tokens"]): r["score"] for r in lm_scoring.lm_scores(docs.repartition(n)).collect()} for n in (1, 7))
+    assert one.keys() == many.keys() and all(one[k] == pytest.approx(many[k], abs=1e-6) for k in one)
+
+
 def test_lm_beats_the_base_on_held_out_text(spark, medium):
     rows = lm_scoring.op1_lm(spark, medium).filter("held_out").collect()
     assert sum(r["score"] for r in rows) > sum(r["base_score"] for r in rows)

@@ -286,11 +286,11 @@ def test_words_of_long_texts_keep_their_places(monkeypatch):
 
 def test_model_probabilities_are_normalised():
     rng = np.random.default_rng(0)
-    size = lm_scoring.OWN_CLASSES + lm_scoring.TAIL_CLASSES
-    p = lm_scoring.Parameters(*(rng.normal(0, 0.5, (size, lm_scoring.DIMENSIONS)).astype(np.float32) for _ in range(3)), rng.normal(-6, 1, size).astype(np.float32))
-    table = lm_scoring.normalisers(p)
-    for a, b in ((0, 0), (3, 700), (1500, 9)):
-        logs = lm_scoring.log_class(p, table, np.arange(size), np.full(size, a), np.full(size, b))
+    rows, many = 9000, lm_scoring.OWN_CONTEXTS + lm_scoring.ENDINGS
+    some = lambda n: rng.normal(0, 0.5, (n, lm_scoring.DIMENSIONS)).astype(np.float32)
+    m = lm_scoring.Model.of(lm_scoring.Parameters(some(many), some(many), some(rows), some(lm_scoring.ENDINGS), rng.normal(-6, 1, rows).astype(np.float32)), rng.integers(0, lm_scoring.ENDINGS, rows))
+    for a, b in ((0, 0), (3, 700), (1000, 9)):
+        logs = lm_scoring.log_class(m, np.arange(rows), np.full(rows, a), np.full(rows, b))
         assert np.exp(logs.astype(np.float64)).sum() == pytest.approx(1, abs=1e-3)
 
 
