@@ -580,6 +580,41 @@ def sample_pruned(spark: SparkSession, d: str) -> DataFrame:
     return _frame(spark, baselines.sample_pruned(prepare(workload(spark, d, BRANDS)), 50, 4.0, SEED))
 
 
+def _cut_sets(w: str) -> str:
+    """sets: all sets of up to four items whose support among transactions cut at their 85 % length reaches the true threshold."""
+    joins = ["cs AS a", "JOIN cs AS b ON a.tid = b.tid AND a.item < b.item", "JOIN cs AS c ON a.tid = c.tid AND b.item < c.item", "JOIN cs AS e ON a.tid = e.tid AND c.item < e.item"]
+    parts = []
+    for size, names in enumerate(("a", "ab", "abc", "abce"), 1):
+        key = " || '|' || ".join(f"{x}.item" for x in names)
+        parts.append(f"SELECT {key} AS itemset, {size} AS size, count(*) AS n FROM {' '.join(joins[:size])} GROUP BY 1 HAVING count(*) >= (SELECT tau FROM bar_)")
+    return _with(w) + _levels(50) + f""", l AS (SELECT min(len) AS l FROM (SELECT len, sum(n) OVER (ORDER BY len) AS below, sum(n) OVER () AS total FROM (SELECT len, count(*) AS n FROM (SELECT tid, count(*) AS len FROM t GROUP BY tid) GROUP BY len)) WHERE below >= 0.85 * total),
+k AS (SELECT tid, item, row_number() OVER (PARTITION BY tid ORDER BY md5('{SEED}|truncate|' || tid || '|' || item), item) AS p FROM t), cut AS (SELECT tid, item FROM k, l WHERE p <= l.l), bar_ AS (SELECT min(n) AS tau FROM best),
+cs AS (SELECT tid, item FROM cut WHERE item IN (SELECT item FROM cut GROUP BY item HAVING count(*) >= (SELECT tau FROM bar_))), sets AS ({' UNION ALL '.join(parts)})"""
+
+
+def _sets(spark: SparkSession, result: object) -> DataFrame:
+    return _frame(spark, result).select(F.col("items").alias("itemset"), "noisy_support")
+
+
+for _w in (BRANDS, "doc_words"):
+
+    @query(_cut_sets(_w) + " SELECT itemset, n::DOUBLE AS noisy_support FROM sets", f"truncated_levelwise_noise_off_{_w}")
+    def _levelwise(spark: SparkSession, d: str, w: str = _w) -> DataFrame:
+        """Without noise the level-wise baseline gives all sets that reach the threshold on cut transactions."""
+        return _sets(spark, baselines.truncated_levelwise(prepare(workload(spark, d, w)), 50, 1.0, SEED, "off"))
+
+    @query(_with(_w) + _levels(50) + " SELECT itemset, n::DOUBLE AS noisy_support FROM named", f"clique_basis_noise_off_{_w}")
+    def _cliques(spark: SparkSession, d: str, w: str = _w) -> DataFrame:
+        """Without noise the cliques hold all of the most frequent sets."""
+        return _sets(spark, baselines.clique_basis(prepare(workload(spark, d, w)), 50, 1.0, SEED, "off"))
+
+
+@query(_cut_sets("doc_words") + " SELECT itemset, n::DOUBLE AS noisy_support FROM sets")
+def mine_topk_end_to_end_noise_off(spark: SparkSession, d: str) -> DataFrame:
+    """Every step of the release without noise: what reaches the threshold on cut transactions."""
+    return _sets(spark, mine_topk(workload(spark, d, "doc_words"), 50, 1.0, SEED, MinerConfig(noise="off")))
+
+
 @query()
 def experiment_accuracy(spark: SparkSession, d: str) -> DataFrame:
     """Measures of every method on one workload, k and budget."""
