@@ -224,13 +224,24 @@ def shared_dir(spark: SparkSession) -> str:
     return folder
 
 
+def scratch(spark: SparkSession, name: str) -> str:
+    """A path in the shared folder that nothing else uses."""
+    return os.path.join(shared_dir(spark), f"{name}-{uuid.uuid4().hex}")
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Deletes a path of the store that holds it."""
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(place, True)
+
+
 def materialise(df: DataFrame, name: str) -> DataFrame:
     """Writes a DataFrame as Parquet into the shared folder and reads it again.
 
     This cuts lineage, and a lost executor costs nothing that was written. See `discard`.
     """
     spark = df.sparkSession
-    path = os.path.join(shared_dir(spark), f"{name}-{uuid.uuid4().hex}")
+    path = scratch(spark, name)
     df.write.option("compression", "zstd").parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._scratch = path
@@ -240,8 +251,7 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
 def discard(*frames: DataFrame) -> None:
     """Deletes the files of materialised frames that no later job reads."""
     for df in frames:
-        place = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df._scratch)
-        place.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(place, True)
+        remove(df.sparkSession, df._scratch)
 
 
 #: Bits of the map that tells rows that may be hit from the others, as a power of two: at most 2**18 words of 64 bits.
@@ -276,12 +286,22 @@ def free_name(df: DataFrame, name: str) -> str:
     return name
 
 
+def pin_splits(spark: SparkSession) -> None:
+    """Keeps the places of rows in scans when executors come and go between two jobs.
+
+    Unless told otherwise Spark cuts small tables by the cores that it has at the moment.
+    """
+    if not spark.conf.get("spark.sql.files.minPartitionNum", None):
+        spark.conf.set("spark.sql.files.minPartitionNum", str(max(spark.sparkContext.defaultParallelism, 1)))
+
+
 def with_row_key(df: DataFrame, name: str) -> DataFrame:
     """Adds a key for each row, for ids may repeat or be null.
 
     Several jobs read the keyed rows, so the key must not change with the columns that a job needs. Over
     a plain scan it does not: the key is the place in the scan. Any other input is written first.
     """
+    pin_splits(df.sparkSession)
     keyed = df.withColumn(name, F.monotonically_increasing_id())
     left = [df._jdf.queryExecution().analyzed()]
     while left:

@@ -11,92 +11,106 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
+from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from shroudset.llm.bpe import default_vocabulary, encoder
-from shroudset.llm.textops import arrow_schema, batch_texts, documents, materialise, slices
+from shroudset.llm.textops import arrow_schema, batch_texts, documents, materialise, pin_splits, release_memory, remove, scratch, slices
 
-#: End-of-document id: the first one past the word vocabulary, which no text can produce.
-END_OF_DOCUMENT = 49408
+#: Ids of a flat file: two bytes each, the higher first.
+TOKEN = ">u2"
+
+#: End-of-document id, past the word vocabulary. Its bytes are the UTF-8 form of one character, as Spark's text sink wants of a separator.
+END_OF_DOCUMENT = 0xC380
 
 #: Bytes of a block and blocks of a group of the scan.
 BLOCK = 1 << 20
 GROUP = 1024
 
-STREAM_DDL = "file long, block long, bytes binary, doc_ids array<long>"
+#: Bytes of a file that one row of work stands for, where tasks read files by ranges.
+SPAN = 1 << 26
+
+FOUND_DDL = "file long, name string, block long, n long, ends array<int>"
 
 
-def token_stream(df: DataFrame, path: str, end_id: int = END_OF_DOCUMENT, dtype: str = "<u2", block: int = BLOCK) -> DataFrame:
-    """Flat token files as (file, block, bytes, doc_ids): one file for each task, cut into equal blocks.
+def write_flat_files(df: DataFrame, path: str, folder: str, end_id: int = END_OF_DOCUMENT, dtype: str = TOKEN) -> None:
+    """Writes the token ids of every text of `df` to flat files in `folder`, one for each task, and nothing else.
 
-    The bytes alone are the file; doc_ids only names the documents whose end lies in the block, in
-    order, so that counts can be labelled. end_id must lie outside the vocabulary. Null text: no tokens.
+    Spark's own text sink writes them, in any store that Spark reaches: a row is the bytes of a document's
+    ids, the line separator is the end-of-document id. So that id must lie outside the vocabulary, and its
+    bytes must be valid UTF-8. Null and empty texts: the separator alone. Rows keep their order in a task;
+    the number in a file's name (part-N) is that of the task.
     """
-    schema = arrow_schema(STREAM_DDL)
+    end = np.asarray([end_id], dtype=dtype).tobytes().decode()
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(path)
-        file, number, buffer, names, ends = TaskContext.get().partitionId(), 0, bytearray(), [], []
-        width = np.dtype(dtype).itemsize
-
-        def cut(n: int) -> pa.RecordBatch:
-            nonlocal number, names, ends
-            inside = int(np.searchsorted(ends, n, side="right"))
-            row = pa.RecordBatch.from_arrays([pa.array([file], pa.int64()), pa.array([number], pa.int64()), pa.array([bytes(buffer[:n])], pa.binary()), pa.array([names[:inside]], pa.list_(pa.int64()))], names=schema.names)
-            del buffer[:n]
-            number, names, ends = number + 1, names[inside:], [e - n for e in ends[inside:]]
-            return pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(row.columns, schema, strict=True)], schema=schema)
-
-        for b in slices(batches):
-            for i, ids in zip(b.column(0).to_pylist(), enc.encode_batch(batch_texts(b.column(1))), strict=True):
-                buffer += np.append(ids, end_id).astype(dtype).tobytes()
-                names.append(i)
-                ends.append(len(buffer))
-                while len(buffer) >= block - block % width:
-                    yield cut(block - block % width)
+        for b in slices(batches, 0):
+            ids = [np.asarray(one).astype(dtype).tobytes() for one in enc.encode_batch(batch_texts(b.column(0)))]
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.binary())], names=["ids"])
         enc.forget()
-        if buffer:
-            yield cut(len(buffer))
 
-    return df.select(F.col("doc_id").cast("long"), "text").mapInArrow(work, STREAM_DDL)
+    df.select("text").mapInArrow(work, "ids binary").select(F.col("ids").cast("string")).write.option("lineSep", end).text(folder)
 
 
-def read_flat_files(spark: SparkSession, path: str, dtype: str = "<u2", block: int = BLOCK) -> DataFrame:
-    """Blocks of real flat files at a path that Spark reads: (file, name, block, bytes).
+def separators(spark: SparkSession, path: str, end_id: int = END_OF_DOCUMENT, dtype: str = TOKEN, block: int = BLOCK, span: int = SPAN, ranged: bool | None = None) -> DataFrame:
+    """(file, name, block, n, ends) for each block of the flat files at a path: its ids and the places of end_id in it.
 
-    A file is cut by a task as it is read; files should be of the size of a split.
+    With `ranged` a task opens files itself and reads ranges of `span` bytes of them, a block at a time, so a
+    file may have any length and is shared by many tasks. This needs a store mounted on every executor; by
+    default it is done for paths of the scheme `file`. Of other stores Spark hands over whole files (of 2 GB
+    at most, as write_flat_files makes them). `file` is the 64-bit hash of the name. Empty files have no
+    blocks; a partial id at the end of a file is ignored.
     """
+    schema = arrow_schema(FOUND_DDL)
     width = np.dtype(dtype).itemsize
     step = block - block % width
-    files = spark.read.format("binaryFile").load(path).select(F.col("path").alias("name"), "content", F.xxhash64("path").alias("file"))
-    at = F.explode(F.sequence(F.lit(0), F.greatest(F.lit(0), F.ceil(F.length("content") / step).cast("int") - 1)))
-    return files.select("file", "name", "content", at.alias("k")).select("file", "name", F.col("k").cast("long").alias("block"), F.expr(f"substring(content, k * {step} + 1, {step})").alias("bytes"))
+    reach = max(span // step, 1) * step
+    listed = spark.read.format("binaryFile").load(path).filter("length > 0")
+    if ranged is None:
+        place = spark._jvm.org.apache.hadoop.fs.Path(path)
+        ranged = place.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).getScheme() == "file"
+
+    def one(file: int, name: str, number: int, raw: memoryview | bytes) -> pa.RecordBatch:
+        ids = np.frombuffer(raw, dtype=dtype, count=len(raw) // width)
+        ends = np.flatnonzero(ids == end_id).astype(np.int32)
+        values = ([file], [name], [number], [len(ids)], [ends])
+        return pa.RecordBatch.from_arrays([pa.array(v, f.type) for v, f in zip(values, schema, strict=True)], schema=schema)
+
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        store = fs.LocalFileSystem()
+        for b in batches:
+            for row in b.to_pylist():
+                with store.open_input_file("/" + row["name"].removeprefix("file:").lstrip("/")) as f:
+                    for at in range(row["start"], min(row["start"] + reach, row["length"]), step):
+                        yield one(row["file"], row["name"], at // step, f.read_at(min(step, row["length"] - at), at))
 
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for i in range(b.num_rows):
+                whole = memoryview(b.column(2)[i].as_buffer())
+                for at in range(0, len(whole), step):
+                    yield one(b.column(0)[i].as_py(), b.column(1)[i].as_py(), at // step, whole[at : at + step])
+        release_memory()
 
-def scan(blocks: DataFrame, end_id: int = END_OF_DOCUMENT, dtype: str = "<u2", group: int = GROUP) -> DataFrame:
-    """(file, document, start, n_tokens, ended) for each document of each file, from its blocks.
+    file, name = F.xxhash64("path").alias("file"), F.col("path").alias("name")
+    if not ranged:
+        return listed.select(file, name, "content").mapInArrow(cut, FOUND_DDL)
+    spans = listed.select(file, name, "length", F.explode(F.sequence(F.lit(0).cast("long"), F.col("length") - 1, F.lit(reach).cast("long"))).alias("start"))
+    return spans.repartition("name", "start").mapInArrow(read, FOUND_DDL)
 
-    n_tokens leaves the separator out. Two separators in a row make a document of 0 tokens. Tokens after
-    the last separator make a last document with ended = false. Empty files have no documents. A partial
-    id at the end of a file is ignored; null bytes count as an empty block. Only one summary row of each
-    block is ordered by a window, first within groups of blocks, then over the groups of a file.
-    """
-    ddl = "file long, block long, n long, ends array<int>"
-    schema = arrow_schema(ddl)
 
-    def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        width = np.dtype(dtype).itemsize
-        for b in batches:
-            for i in range(b.num_rows):
-                raw = b.column(2)[i].as_py() or b""
-                ids = np.frombuffer(raw, dtype=dtype, count=len(raw) // width)
-                ends = np.flatnonzero(ids == end_id).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, 1), b.column(1).slice(i, 1), pa.array([len(ids)], pa.int64()), pa.array([ends], schema[3].type)], schema=schema)
+def scan(found: DataFrame, group: int = GROUP) -> DataFrame:
+    """(file, document, start, n_tokens, ended) for each document of each file, from the rows of `separators`.
 
-    found = materialise(blocks.select(F.col("file").cast("long"), F.col("block").cast("long"), "bytes").mapInArrow(search, ddl), "separators")
+    n_tokens leaves the separator out. Two separators in a row make a document of 0 tokens. Tokens after
+    the last separator make a last document with ended = false. Files without blocks have no documents.
+    Only one summary row of each block is ordered by a window, first within groups of blocks, then over the
+    groups of a file.
+    """
+    found = materialise(found.select("file", "block", "n", "ends"), "separators")
     short = found.select("file", "block", "n", F.floor(F.col("block") / group).alias("grp"), F.size("ends").cast("long").alias("n_ends"), F.try_element_at("ends", F.lit(-1)).alias("last"))
     inner = W.partitionBy("file", "grp").orderBy("block")
     before = inner.rowsBetween(W.unboundedPreceding, -1)
@@ -129,11 +143,16 @@ def scan(blocks: DataFrame, end_id: int = END_OF_DOCUMENT, dtype: str = "<u2", g
 
 
 def op5_token_counts(spark: SparkSession, sf_dir: str, path: str | None = None) -> DataFrame:
-    """Tokens of every document, counted in flat token files that are written first: doc_id, n_tokens, file, document, start."""
-    stream = materialise(token_stream(documents(spark, sf_dir), path or default_vocabulary()), "tokens")
-    counted = scan(stream)
-    names = stream.select("file", "block", "doc_ids")
-    w = W.partitionBy("file").orderBy("block").rowsBetween(W.unboundedPreceding, -1)
-    first = names.select("file", "block", F.size("doc_ids").alias("n")).withColumn("first", F.coalesce(F.sum("n").over(w), F.lit(0))).drop("n")
-    labels = names.join(first, ["file", "block"]).select("file", F.posexplode("doc_ids").alias("k", "doc_id"), "first").select("file", (F.col("first") + F.col("k")).alias("document"), "doc_id")
+    """Tokens of every document, counted in flat token files that are written first: doc_id, n_tokens, file, document, start.
+
+    A document is known by its place alone: the task that wrote it, which names the file, and its number there.
+    """
+    docs, folder = documents(spark, sf_dir), scratch(spark, "tokens")
+    pin_splits(spark)
+    write_flat_files(docs, path or default_vocabulary(), folder)
+    part = F.regexp_extract("name", r"part-(\d+)[^/]*$", 1).cast("long")
+    counted = scan(separators(spark, folder).withColumn("file", part))
+    remove(spark, folder)
+    place = docs.select(F.col("doc_id").cast("long"), F.monotonically_increasing_id().alias("place"))
+    labels = place.select("doc_id", F.shiftright("place", 33).alias("file"), F.col("place").bitwiseAND(F.lit((1 << 33) - 1)).alias("document"))
     return counted.join(labels, ["file", "document"]).select("doc_id", "n_tokens", "file", "document", "start")

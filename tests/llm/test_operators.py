@@ -169,22 +169,28 @@ def test_bpe_digests_and_round_trip(docs):
     assert back == sorted(((i, own.decode(own.encode(t, add_special_tokens=False).ids, skip_special_tokens=False)) for i, t in texts_of(docs)), key=repr)
 
 
-@pytest.mark.parametrize("block", [64, 1000, 1 << 20])
-def test_token_counts(docs, block):
-    stream = token_counts.materialise(token_counts.token_stream(docs, PATH, block=block), "t")
-    got = sorted(r["n_tokens"] for r in token_counts.scan(stream, group=3).collect())
+@pytest.mark.parametrize(("block", "ranged"), [(64, True), (1000, False), (1 << 20, True)])
+def test_token_counts(spark, docs, tmp_path, block, ranged):
+    token_counts.write_flat_files(docs, PATH, f"{tmp_path}/flat")
+    found = token_counts.separators(spark, f"{tmp_path}/flat", block=block, span=200, ranged=ranged)
+    got = sorted(r["n_tokens"] for r in token_counts.scan(found, group=3).collect())
     own = Tokenizer.from_file(PATH)
-    assert got == sorted(len(own.encode(t, add_special_tokens=False).ids) for _, t in texts_of(docs))
+    want = [own.encode(t, add_special_tokens=False).ids for _, t in texts_of(docs)]
+    assert got == sorted(map(len, want))
+    written = b"".join(f.read_bytes() for f in sorted((tmp_path / "flat").glob("part-*")))
+    assert len(written) == 2 * sum(len(ids) + 1 for ids in want)
 
 
-def test_token_counts_of_flat_files(spark, tmp_path):
-    streams = {"a.bin": [5, 9, 9, 7, 8, 9, 3], "b.bin": [9], "c.bin": [], "d.bin": [1] * 50}
+@pytest.mark.parametrize("ranged", [True, False])
+def test_token_counts_of_flat_files(spark, tmp_path, ranged):
+    streams = {"a.bin": [5, 9, 9, 7, 8, 9, 3], "b.bin": [9], "c.bin": [], "d e.bin": [1] * 50}
     for name, ids in streams.items():
         (tmp_path / name).write_bytes(np.asarray(ids, dtype="<u2").tobytes())
-    blocks = token_counts.read_flat_files(spark, str(tmp_path), block=4)
-    names = {r["file"]: r["name"].rpartition("/")[2] for r in blocks.select("file", "name").distinct().collect()}
-    got = sorted((names[r["file"]], r["document"], r["start"], r["n_tokens"], r["ended"]) for r in token_counts.scan(blocks, end_id=9, group=2).collect())
-    assert got == [("a.bin", 0, 0, 1, True), ("a.bin", 1, 2, 0, True), ("a.bin", 2, 3, 2, True), ("a.bin", 3, 6, 1, False), ("b.bin", 0, 0, 0, True), ("d.bin", 0, 0, 50, False)]
+    (tmp_path / "b.bin").write_bytes(b"\x09\x00\x09")  # half an id at the end
+    found = token_counts.separators(spark, str(tmp_path), end_id=9, dtype="<u2", block=4, span=8, ranged=ranged)
+    names = {r["file"]: r["name"].rpartition("/")[2] for r in found.select("file", "name").distinct().collect()}
+    got = sorted((names[r["file"]], r["document"], r["start"], r["n_tokens"], r["ended"]) for r in token_counts.scan(found, group=2).collect())
+    assert got == [("a.bin", 0, 0, 1, True), ("a.bin", 1, 2, 0, True), ("a.bin", 2, 3, 2, True), ("a.bin", 3, 6, 1, False), ("b.bin", 0, 0, 0, True), ("d e.bin", 0, 0, 50, False)]
 
 
 def test_token_counts_query(spark, small):
@@ -420,13 +426,14 @@ def test_stages_keep_columns(docs, empty):
     assert suffix_dedup.strip_repeats(docs).count() == docs.count()
 
 
-def test_empty_tables(spark, empty):
+def test_empty_tables(spark, empty, tmp_path):
     assert lm_scoring.lm_scores(empty).count() == 0
     assert fingerprint.edited_fingerprints(empty).count() == 0
     assert fingerprint.exact_groups(empty).count() == 0
     assert bpe.encode_digests(empty, PATH).count() == 0
     assert packing.pack(empty, PATH).count() == 0
-    assert token_counts.scan(token_counts.token_stream(empty, PATH)).count() == 0
+    token_counts.write_flat_files(empty, PATH, f"{tmp_path}/flat")
+    assert token_counts.scan(token_counts.separators(spark, f"{tmp_path}/flat")).count() == 0
     assert langid.language_ids(empty).count() == 0
     assert minhash.near_duplicates(empty).count() == 0
     assert suffix_dedup.removed(empty).count() == 0
