@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-from pyspark.sql import Column
+from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
 WORD = 63
@@ -40,6 +40,17 @@ def subsets(mask: int) -> Iterator[int]:
         part = (part - 1) & mask
 
 
+def register_table_functions(spark: SparkSession) -> None:
+    """SQL table functions over a mask of one word: bins(mask) gives all its parts, the empty one too, subsets(mask) the others.
+
+    Native expressions: the parts double with each bit of the mask. Null: no rows.
+    """
+    ranks = f"filter(sequence(0, {WORD - 1}), r -> (shiftright(mask, r) & 1) = 1)"
+    parts = f"aggregate({ranks}, array(0L), (a, r) -> concat(a, transform(a, x -> x | shiftleft(1L, r))))"
+    for name, wanted in (("bins", parts), ("subsets", f"filter({parts}, x -> x > 0)")):
+        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}(mask BIGINT) RETURNS TABLE (part BIGINT) RETURN SELECT explode({wanted})")
+
+
 def encode(items: Column, ranked: list[str]) -> Column:
     """array<bigint> with bit r set where items holds ranked[r]; narrow, no UDF."""
     known = F.array(*[F.lit(x) for x in ranked]) if ranked else F.array().cast("array<string>")

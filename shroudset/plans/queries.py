@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from shroudset.functions.masks import bits, itemset_match
+from shroudset.functions.masks import bits, itemset_match, register_table_functions
 from shroudset.functions.noise import geometric_column, gumbel_column, laplace_column, sql_gumbel, sql_laplace, sql_uniform, uniform_column
 from shroudset.operators import baselines, exact, filtering, metrics, preprocess, search
 from shroudset.operators.budget import Ledger, estimate_extensions, extension_cases, split_budget
@@ -223,6 +223,16 @@ def pattern_counts(spark: SparkSession, d: str) -> DataFrame:
     return pattern_table(tx.df, items).select(F.col("mask")[0].alias("mask"), "cnt")
 
 
+@query(_with(BRANDS) + ", m AS (SELECT tid, sum(1::BIGINT << r)::BIGINT AS mask FROM t JOIN i USING (item) WHERE r < 10 GROUP BY tid) SELECT part, count(*) AS support FROM m JOIN range(1, 1024) AS s(part) ON (mask & part) = part GROUP BY part")
+def subset_supports(spark: SparkSession, d: str) -> DataFrame:
+    """Supports of all sets over ten brands by the table function: patterns first, so a set is listed once for each pattern."""
+    register_table_functions(spark)
+    tx = workload(spark, d, BRANDS)
+    items = [x for x, _ in exact.top_items(exact.item_supports(tx.df), 10)]
+    counted = pattern_table(tx.df, items).select(F.col("mask")[0].alias("mask"), "cnt")
+    return spark.sql("SELECT s.part, sum(p.cnt) AS support FROM {counted} p, LATERAL subsets(p.mask) s GROUP BY s.part", counted=counted)
+
+
 # Noise and mechanisms
 
 _RANGE = "SELECT i AS id, {} AS x FROM range(2000) AS r(i)"

@@ -36,6 +36,11 @@ def conv_words(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _words(read_table(spark, sf_dir, "conversations"), "conv_id")
 
 
+def page_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words of pages with all markup: those of tags occur in every page, so very many itemsets tie."""
+    return _words(read_table(spark, sf_dir, "pages"), "page_id", "html")
+
+
 def page_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words of pages outside scripts, styles and tags."""
     pages = read_table(spark, sf_dir, "pages")
@@ -89,7 +94,7 @@ def user_event_hours(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (doc_words, conv_words, page_text, order_brands, order_parts, cust_brands, cust_brand_type, order_attrs, emb_signs, user_event_hours)
+    f.__name__: f for f in (doc_words, conv_words, page_words, page_text, order_brands, order_parts, cust_brands, cust_brand_type, order_attrs, emb_signs, user_event_hours)
 }
 
 
@@ -112,7 +117,7 @@ EVENT_TYPES = ("click", "error", "purchase", "signup", "view")
 
 def universe(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """Public items of a workload, from tables or domains that hold no transaction."""
-    if name in ("doc_words", "conv_words", "page_text"):
+    if name in ("doc_words", "conv_words", "page_words", "page_text"):
         return public_words(spark, sf_dir)
     part = read_table(spark, sf_dir, "part")
     if name in ("order_brands", "cust_brands"):
@@ -149,6 +154,7 @@ _SQL_CUST = f"{_SQL_LINES} JOIN orders ON l_orderkey = o_orderkey"
 SQL: dict[str, str] = {
     "doc_words": _sql_words("documents", "doc_id"),
     "conv_words": _sql_words("conversations", "conv_id"),
+    "page_words": _sql_words("pages", "page_id", "html"),
     "page_text": _sql_words("(SELECT page_id, regexp_replace(regexp_replace(html, '(?is)<(script|style)[^>]*>.*?</(script|style)>', ' ', 'g'), '<[^>]*>', ' ', 'g') AS text FROM pages)", "page_id"),
     "order_brands": f"SELECT DISTINCT l_orderkey::VARCHAR AS tid, p_brand AS item FROM {_SQL_LINES}",
     "order_parts": "SELECT DISTINCT l_orderkey::VARCHAR AS tid, l_partkey::VARCHAR AS item FROM lineitem",

@@ -8,7 +8,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from shroudset.functions.masks import bits, from_words, n_words, subsets, words
+from shroudset.functions.masks import bits, from_words, n_words, register_table_functions, subsets, words
 from shroudset.functions.noise import gumbel, laplace, uniform
 from shroudset.operators import audit, baselines, exact, filtering, metrics, preprocess, search
 from shroudset.operators.budget import Ledger, OverBudget, estimate_extensions, sensitivity, size_bound, split_budget
@@ -436,3 +436,10 @@ def test_measures():
 def test_cliques():
     edges = [0b011, 0b110, 0b101, 0b11000]
     assert set(baselines.maximal_cliques(6, edges)) == {0b000111, 0b011000, 0b100000}
+
+
+def test_table_functions(spark):
+    register_table_functions(spark)
+    assert [r["part"] for r in spark.sql("SELECT part FROM bins(11) ORDER BY part").collect()] == [0, 1, 2, 3, 8, 9, 10, 11]
+    rows = spark.sql("SELECT t.m, p.part FROM VALUES (5L), (0L), (CAST(null AS BIGINT)), (1L << 62) AS t(m), LATERAL subsets(t.m) AS p").collect()
+    assert sorted(tuple(r) for r in rows) == [(5, 1), (5, 4), (5, 5), (1 << 62, 1 << 62)]
