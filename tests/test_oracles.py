@@ -2,6 +2,7 @@
 
 import pytest
 from compare import database, differences
+from pyspark.errors import AnalysisException
 
 from shroudset.plans.queries import ORACLE_SQL, QUERIES
 
@@ -21,3 +22,13 @@ def test_same_rows_as_sql(spark, databases, small, medium, name):
 @pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLE_SQL) - {"experiment_accuracy"}))
 def test_runs(spark, small, name):
     assert QUERIES[name](spark, small).count() > 0
+
+
+#: Queries that must take their rows from a table.
+READ = ["accuracy_measures"]
+
+
+@pytest.mark.parametrize("name", READ)
+def test_reads_a_table(spark, tmp_path, name):
+    with pytest.raises(AnalysisException):
+        QUERIES[name](spark, str(tmp_path)).collect()
