@@ -25,7 +25,7 @@ def test_runs(spark, small, name):
 
 
 #: Queries that must take their rows from a table.
-READ = ["accuracy_measures", "budget_split", "maximal_noise_off", "candidates_noise_off"]
+READ = ["accuracy_measures", "budget_split", "maximal_noise_off", "candidates_noise_off", "choose_size"]
 
 
 @pytest.mark.parametrize("name", READ)
