@@ -25,7 +25,7 @@ def test_runs(spark, small, name):
 
 
 #: Queries that must take their rows from a table.
-READ = ["accuracy_measures", "budget_split", "maximal_noise_off", "candidates_noise_off", "choose_size", "error_variance", "merge_toy", "metrics_rollup", "noise_geometric", "noise_gumbel", "noise_laplace"]
+READ = ["accuracy_measures", "budget_split", "maximal_noise_off", "candidates_noise_off", "choose_size", "error_variance", "merge_toy", "metrics_rollup", "noise_geometric", "noise_gumbel", "noise_laplace", "noise_uniform"]
 
 
 @pytest.mark.parametrize("name", READ)
